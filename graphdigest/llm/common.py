@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Rows that may be sent to every executor; beyond this a join shuffles both sides instead.
-BROADCAST_ROWS = 200_000
+BROADCAST_ROWS = 50_000
 #: Texts turned into Python objects at one time, by rows and by UTF-8 bytes.
 SLICE_ROWS, SLICE_BYTES = 256, 8 << 20
 

@@ -2,14 +2,22 @@
 
 from __future__ import annotations
 
-from graphdigest.llm import sp_bpe, token_counts, url_filter
+from graphdigest.llm import bayes_quality, mcd_rules, sp_bpe, token_counts, url_filter
 from graphdigest.llm.common import table
 
 
+def op1_mcd_rules(spark, sf_dir):
+    return mcd_rules.quality_rules(table(spark, sf_dir, "documents"))
+
+
 def op5_byte_bpe(spark, sf_dir):
     return sp_bpe.round_trip(table(spark, sf_dir, "documents"))
 
 
+def op8_bayes_quality(spark, sf_dir):
+    return bayes_quality.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op9_token_counts(spark, sf_dir):
     return token_counts.count_tokens(table(spark, sf_dir, "documents"))
 
@@ -18,5 +26,5 @@ def op10_url_filter(spark, sf_dir):
     return url_filter.judge_urls(table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op5_byte_bpe, op9_token_counts, op10_url_filter)}
+QUERIES = {f.__name__: f for f in (op1_mcd_rules, op5_byte_bpe, op8_bayes_quality, op9_token_counts, op10_url_filter)}
 ORACLE_SQL = {"op10_url_filter": url_filter.ORACLE_SQL}
