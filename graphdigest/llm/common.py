@@ -2,15 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
-#: Rows that may be sent to every executor; beyond this a join shuffles both sides instead.
-BROADCAST_ROWS = 50_000
+from graphdigest.plans.lineage import BROADCAST_ROWS, durable, sized  # noqa: F401
+
 #: Texts turned into Python objects at one time, by rows and by UTF-8 bytes.
 SLICE_ROWS, SLICE_BYTES = 256, 8 << 20
 
@@ -19,22 +17,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def durable(df: DataFrame) -> DataFrame:
-    """Cut the lineage with a checkpoint in the shared folder the session names; only where none is named, as in
-    local tests, a temporary folder is set."""
-    sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        named = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="digest-checkpoints-"))
-    return df.checkpoint(eager=True)
-
-
-def sized(df: DataFrame, rows: int | None = None) -> DataFrame:
-    """Hint a broadcast only if ``df`` has few rows (counted here unless the caller knows)."""
-    n = df.limit(BROADCAST_ROWS + 1).count() if rows is None else rows
-    return F.broadcast(df) if n <= BROADCAST_ROWS else df
-
-
 def slices(batches: Iterator[pa.RecordBatch], text: str) -> Iterator[tuple[pa.RecordBatch, list[str | None]]]:
     """Parts of each batch with their texts as strings, small enough that a batch of long texts stays bounded."""
     for batch in batches:

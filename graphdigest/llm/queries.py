@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from graphdigest.llm import bayes_quality, mcd_rules, sp_bpe, token_counts, url_filter
+from graphdigest.llm import bayes_join, bayes_quality, mcd_rules, mil_toxicity, sp_bpe, token_counts, url_filter
 from graphdigest.llm.common import table
 
 
@@ -10,10 +10,19 @@ def op1_mcd_rules(spark, sf_dir):
     return mcd_rules.quality_rules(table(spark, sf_dir, "documents"))
 
 
+def op3_mil_toxicity(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents")
+    return mil_toxicity.score_documents(docs, mil_toxicity.fit(docs, table(spark, sf_dir, "labels")))
+
+
 def op5_byte_bpe(spark, sf_dir):
     return sp_bpe.round_trip(table(spark, sf_dir, "documents"))
 
 
+def op6_bayes_join(spark, sf_dir):
+    return bayes_join.link_documents(table(spark, sf_dir, "documents"))
+
+
 def op8_bayes_quality(spark, sf_dir):
     return bayes_quality.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -26,5 +35,5 @@ def op10_url_filter(spark, sf_dir):
     return url_filter.judge_urls(table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op1_mcd_rules, op5_byte_bpe, op8_bayes_quality, op9_token_counts, op10_url_filter)}
-ORACLE_SQL = {"op10_url_filter": url_filter.ORACLE_SQL}
+QUERIES = {f.__name__: f for f in (op1_mcd_rules, op3_mil_toxicity, op5_byte_bpe, op6_bayes_join, op8_bayes_quality, op9_token_counts, op10_url_filter)}
+ORACLE_SQL = {"op6_bayes_join": bayes_join.ORACLE_SQL, "op10_url_filter": url_filter.ORACLE_SQL}
