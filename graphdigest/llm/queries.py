@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from graphdigest.llm import bayes_join, bayes_quality, mcd_rules, mil_toxicity, sp_bpe, token_counts, url_filter
+import corpus_pipeline
+from graphdigest.llm import bayes_join, bayes_quality, mcd_rules, mil_toxicity, quote_linking, sp_bpe, template_decontam, token_counts, url_filter
 from graphdigest.llm.common import table
 
 
@@ -10,11 +11,19 @@ def op1_mcd_rules(spark, sf_dir):
     return mcd_rules.quality_rules(table(spark, sf_dir, "documents"))
 
 
+def op2_template_decontam(spark, sf_dir):
+    return template_decontam.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op3_mil_toxicity(spark, sf_dir):
     docs = table(spark, sf_dir, "documents")
     return mil_toxicity.score_documents(docs, mil_toxicity.fit(docs, table(spark, sf_dir, "labels")))
 
 
+def op4_quote_linking(spark, sf_dir):
+    return quote_linking.reply_conversations(table(spark, sf_dir, "conversations"))
+
+
 def op5_byte_bpe(spark, sf_dir):
     return sp_bpe.round_trip(table(spark, sf_dir, "documents"))
 
@@ -35,5 +44,5 @@ def op10_url_filter(spark, sf_dir):
     return url_filter.judge_urls(table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op1_mcd_rules, op3_mil_toxicity, op5_byte_bpe, op6_bayes_join, op8_bayes_quality, op9_token_counts, op10_url_filter)}
-ORACLE_SQL = {"op6_bayes_join": bayes_join.ORACLE_SQL, "op10_url_filter": url_filter.ORACLE_SQL}
+QUERIES = {f.__name__: f for f in (op1_mcd_rules, op2_template_decontam, op3_mil_toxicity, op4_quote_linking, op5_byte_bpe, op6_bayes_join, op8_bayes_quality, op9_token_counts, op10_url_filter)} | {"pipeline": corpus_pipeline.run}
+ORACLE_SQL = {"op2_template_decontam": template_decontam.ORACLE_SQL, "op4_quote_linking": quote_linking.ORACLE_SQL, "op6_bayes_join": bayes_join.ORACLE_SQL, "op10_url_filter": url_filter.ORACLE_SQL}
