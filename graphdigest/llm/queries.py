@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import corpus_pipeline
-from graphdigest.llm import bayes_join, bayes_quality, mcd_rules, mil_toxicity, quote_linking, sp_bpe, template_decontam, token_counts, url_filter
+from graphdigest.llm import bayes_join, bayes_quality, license_scan, mcd_rules, mil_toxicity, quote_linking, sp_bpe, template_decontam, token_counts, url_filter
 from graphdigest.llm.common import table
 
 
@@ -32,6 +32,10 @@ def op6_bayes_join(spark, sf_dir):
     return bayes_join.link_documents(table(spark, sf_dir, "documents"))
 
 
+def op7_license_scan(spark, sf_dir):
+    return license_scan.scan_licenses(table(spark, sf_dir, "documents"))
+
+
 def op8_bayes_quality(spark, sf_dir):
     return bayes_quality.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -44,5 +48,5 @@ def op10_url_filter(spark, sf_dir):
     return url_filter.judge_urls(table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op1_mcd_rules, op2_template_decontam, op3_mil_toxicity, op4_quote_linking, op5_byte_bpe, op6_bayes_join, op8_bayes_quality, op9_token_counts, op10_url_filter)} | {"pipeline": corpus_pipeline.run}
+QUERIES = {f.__name__: f for f in (op1_mcd_rules, op2_template_decontam, op3_mil_toxicity, op4_quote_linking, op5_byte_bpe, op6_bayes_join, op7_license_scan, op8_bayes_quality, op9_token_counts, op10_url_filter)} | {"pipeline": corpus_pipeline.run}
 ORACLE_SQL = {"op2_template_decontam": template_decontam.ORACLE_SQL, "op4_quote_linking": quote_linking.ORACLE_SQL, "op6_bayes_join": bayes_join.ORACLE_SQL, "op10_url_filter": url_filter.ORACLE_SQL}
