@@ -341,8 +341,7 @@ def _counted_sql(p):
 
 for _name, _p in {"iso_star": STAR, "iso_tree": TREE, **{f"w_query_{k}": p for k, p in LADDER.items()}}.items():
     QUERIES[_name] = lambda spark, sf_dir, p=_p: _counted(spark, sf_dir, p)
-    if _name not in ("w_query_q7", "w_query_q8"):  # their SQL outgrows memory before it is done
-        ORACLE[_name] = _counted_sql(_p)
+    ORACLE[_name] = _counted_sql(_p)
 
 VIEW_PATTERNS = [pattern("(o:Order:F)-[contains]->(p:Part:PROMO),(o)-[filled_by]->(s:Supplier)"), pattern("(s:Supplier)-[supplies]->(p:Part:PROMO)"), pattern("(c:Customer:BUILDING)-[placed]->(o:Order:F)"), pattern("(s:Supplier)-[based_in]->(n:Nation)")]
 ASKED = pattern("(c:Customer:BUILDING)-[placed]->(o:Order:F),(o)-[contains]->(p:Part:PROMO),(o)-[filled_by]->(s:Supplier),(s)-[supplies]->(p)")
@@ -417,7 +416,7 @@ def runtime_skew(spark, sf_dir):
     return spark.createDataFrame([(p, round(x, 9)) for p, x in partitioning.runtime_skewness(sizes, 4).items()], "part int, skew double")
 
 
-@query("SELECT 3 n_found, 3 n_exact, 2 n_both, 0.5 accuracy")
+@query("SELECT 3 n_found, 3 n_exact, 2 n_both, 0.5::DOUBLE accuracy")
 def accuracy_fixed(spark, sf_dir):
     a, b = (spark.createDataFrame([(x,) for x in xs], "item string") for xs in ("abc", "bcd"))
     return emb.answer_accuracy(a, b)

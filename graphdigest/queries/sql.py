@@ -69,10 +69,24 @@ def base(p: Pattern, m: str = "m", name: str = "b") -> str:
 
 
 def embeddings(p: Pattern, name: str = "q") -> str:
-    """CTE <name>(m_0, ...) of all injective embeddings."""
-    tables = [f"v v{u}" for u in range(len(p.nodes))] + [f"e e{i}" for i in range(len(p.edges))]
-    tests = [f"v{u}.label = '{x}'" for u, x in enumerate(p.nodes)]
-    tests += [f"e{i}.elabel = '{x}' AND e{i}.src = v{a}.vid AND e{i}.dst = v{b}.vid" for i, (a, x, b) in enumerate(p.edges)]
-    tests += [f"v{u}.vid <> v{w}.vid" for u in range(len(p.nodes)) for w in range(u + 1, len(p.nodes)) if p.nodes[u] == p.nodes[w]]
-    columns = ", ".join(f"v{u}.vid m_{u}" for u in range(len(p.nodes)))
-    return f"{name} AS MATERIALIZED (SELECT {columns} FROM {', '.join(tables)} WHERE {' AND '.join(tests)})"
+    """CTEs that end in <name>(m_0, ...), all injective embeddings: one edge is joined at a time, closing edges first."""
+    left, bound, order = list(p.edges), set(), []
+    while left:
+        x = min(left, key=lambda x: (not ({x[0], x[2]} <= bound), bool(bound) and not ({x[0], x[2]} & bound), left.index(x)))
+        order.append(x)
+        bound |= {x[0], x[2]}
+        left.remove(x)
+    out, have = [], []
+    for i, (a, x, b) in enumerate(order):
+        out.append(f"{name}x{i} AS MATERIALIZED (SELECT src, dst FROM e JOIN v a ON src = a.vid JOIN v b ON dst = b.vid WHERE elabel = '{x}' AND a.label = '{p.nodes[a]}' AND b.label = '{p.nodes[b]}')")
+        new = [u for u in dict.fromkeys((a, b)) if u not in have]
+        side = {a: "src", b: "dst"}
+        columns = ", ".join([f"m_{u}" for u in have] + [f"{side[u]} m_{u}" for u in new])
+        if i == 0:
+            out.append(f"{name}s0 AS MATERIALIZED (SELECT {columns} FROM {name}x0 WHERE src {'=' if a == b else '<>'} dst)")
+        else:
+            on = [f"m_{u} = {side[u]}" for u in (a, b) if u in have]
+            apart = [f"m_{w} <> {side[u]}" for u in new for w in have if p.nodes[u] == p.nodes[w]]
+            out.append(f"{name}s{i} AS MATERIALIZED (SELECT {columns} FROM {name}s{i - 1} JOIN {name}x{i} ON {' AND '.join(on + apart)})")
+        have += new
+    return ", ".join([*out, f"{name} AS (SELECT {', '.join(f'm_{u}' for u in range(len(p.nodes)))} FROM {name}s{len(order) - 1})"])
