@@ -4,14 +4,16 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from graphdigest.apps import keywords
+from graphdigest.apps import facts, keywords
 from graphdigest.apps.cross import search_cross
-from graphdigest.functions.patterns import pattern
+from graphdigest.apps.workloads import generate_queries
+from graphdigest.functions.patterns import canonical_code, pattern
 from graphdigest.operators import embeddings as emb
 from graphdigest.operators import graphstats as gs
 from graphdigest.operators import matching, partitioning, scores
 from graphdigest.operators.components import connected_components
 from graphdigest.plans import lattice, search, summarize
+from graphdigest.plans.frequent import mine_frequent_subgraphs
 from graphdigest.plans.parallel import bit_vectors, or_vectors, summarize_parallel
 from graphdigest.queries import sql
 from graphdigest.sources.graphs import KG, build_activity_graph, build_commerce_graph, build_content_graph
@@ -487,3 +489,81 @@ def w_accuracy(spark, sf_dir):
             a = search.search_with_views(kg, ASKED, views, 1, n=n, delta_frac=share)
             rows.append((n, share, emb.answer_accuracy(emb.answer_items(a.embeddings, ASKED), truth).first()["accuracy"], a.visited, exact.visited))
     return spark.createDataFrame(rows, "views int, share double, accuracy double, visited long, direct long")
+
+
+@query()
+def gen_queries(spark, sf_dir):
+    kg = commerce(spark, sf_dir, closure=True)
+    rows = [(shape, policy, canonical_code(q)) for shape, size in (("star", (4, 3)), ("tree", (5, 4)), ("cyclic", (4, 5))) for policy in ("frequent", "diversified", "mixed") for q in generate_queries(kg, 5, size, shape, policy)]
+    return spark.createDataFrame(rows, "shape string, policy string, code string")
+
+
+@query()
+def w_query_classes(spark, sf_dir):
+    """Items visited and accuracy by class of query, views with an extra 1.5 % against direct search."""
+    kg = commerce(spark, sf_dir, granularity="type").persisted()
+    views = search.materialize(kg, lattice.mine_digests(kg, 1, 5, theta=0.005, allow_loops=False), 1)
+    rows = []
+    for policy in ("frequent", "diversified", "mixed"):
+        for q in generate_queries(kg, 1, (4, 3), "tree", policy):
+            direct, mine = search.search_direct(kg, q), search.search_with_views(kg, q, views, 1, n=4, delta_frac=0.015)
+            got = emb.answer_accuracy(emb.answer_items(mine.embeddings, q), emb.answer_items(direct.embeddings, q)).first()
+            rows.append((policy, canonical_code(q), got["accuracy"], mine.visited, direct.visited, kg.size))
+    return spark.createDataFrame(rows, "policy string, code string, accuracy double, visited long, direct long, size long")
+
+
+@query()
+def mine_frequent(spark, sf_dir):
+    kg = commerce(spark, sf_dir, granularity="type").persisted()
+    mined, _ = mine_frequent_subgraphs(kg, 5, 4)
+    return lattice.digest_frame(kg, mined).select("code", "base_size", F.round("supp", 9).alias("supp"))
+
+
+_FACT = f"WITH {C}, t AS (SELECT e.src, e.dst FROM e JOIN v a ON src = a.vid JOIN v b ON dst = b.vid WHERE elabel = 'contains' AND a.label = 'Order:F' AND b.label = 'Part:PROMO')"
+
+
+@query(f"{_FACT} SELECT (src * 31 + dst) % 10 < 8 train, count(*) n FROM t GROUP BY ALL")
+def fact_split(spark, sf_dir):
+    return facts.make_facts(commerce(spark, sf_dir), "Order:F", "contains", "Part:PROMO").where("y = 1").groupBy("train").agg(F.count("*").alias("n"))
+
+
+@query(f"{_FACT}, w AS (SELECT DISTINCT t.src, t.dst FROM t JOIN e x ON x.src = t.src AND x.elabel = 'filled_by' JOIN e y ON y.src = x.dst AND y.dst = t.dst AND y.elabel = 'supplies') SELECT count(*) n FROM w")
+def fact_features(spark, sf_dir):
+    """Facts that have the path filled_by, supplies between their ends."""
+    kg = commerce(spark, sf_dir)
+    rows = facts.make_facts(kg, "Order:F", "contains", "Part:PROMO").where("y = 1")
+    found = facts.LocalPathModel(2).features(kg, rows, "contains")
+    return found.where("feature = '+filled_by+supplies'").agg(F.countDistinct("src", "dst").alias("n"))
+
+
+@query()
+def w_facts(spark, sf_dir):
+    """The three fact-checking models on one triple pattern."""
+    kg = commerce(spark, sf_dir, granularity="type")
+    rows = facts.make_facts(kg, "Order", "contains", "Part").where("src % 8 = 0").persist()
+    graph = facts.without_test_facts(kg, rows, "contains")
+    out = []
+    for model in (facts.PathWalkModel(2), facts.LocalPathModel(2), facts.DigestModel(2, b_p=5).learn(graph, rows, "contains", ("Order", "Part"))):
+        r = facts.classification_report(model.fit(graph, rows, "contains").predict(graph, rows.where("NOT train"), "contains")).first()
+        out.append((type(model).__name__, r["accuracy"], r["precision"], r["recall"], r["f1"]))
+    return spark.createDataFrame(out, "model string, accuracy double, precision double, recall double, f1 double")
+
+
+@query()
+def keyword_suggest(spark, sf_dir):
+    """Digests that tell the entity types of an ambiguous word apart."""
+    kg = commerce(spark, sf_dir).persisted()
+    named = keywords.tokens(spark, sf_dir).where("token = 'small' AND type = 'Part'").select("vid").distinct()
+    found = keywords.suggest(kg, named, 5, b_p=3)
+    return spark.createDataFrame([(i, s.digest.code, sorted(s.types)) for i, s in enumerate(found)], "rank int, code string, types array<string>")
+
+
+@query(f"""WITH {sql.commerce('type')}, a AS (SELECT v.label s, x.elabel x, w.label t, src, dst FROM e x JOIN v ON src = v.vid JOIN v w ON dst = w.vid) SELECT 1 d, (SELECT count(DISTINCT src) FROM a WHERE x = 'part_of') nations,
+ (SELECT count(*) FROM v WHERE label = 'Customer' AND vid IN (SELECT src FROM a WHERE x = 'located_in' AND dst IN (SELECT src FROM a WHERE x = 'part_of'))) customers""")
+def w_vary_d(spark, sf_dir):
+    kg = commerce(spark, sf_dir, granularity="type")
+    ps = matching.PatternSet.of(spark, [pattern("(c:Customer)-[located_in]->(n:Nation),(n)-[part_of]->(r:Region)")])
+    m = matching.hop_match(kg, ps, 2)
+    members = m.groupBy().agg(F.countDistinct(F.when(F.col("u") == 0, F.col("vid"))).alias("customers"))
+    nations = kg.edges.where("elabel = 'part_of'").agg(F.countDistinct("src").alias("nations"))
+    return nations.crossJoin(F.broadcast(members)).select(F.lit(1).alias("d"), "nations", "customers")
