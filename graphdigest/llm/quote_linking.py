@@ -95,11 +95,13 @@ def reply_conversations(messages: DataFrame, thread: str = "conv_id", turn: str
     turns = numbered_turns(given).join(common.sized(outer.withColumnsRenamed({"thread": "t", "turn": "u"})), (F.col("thread") == F.col("t")) & (F.col("turn") == F.col("u")), "left")
     turns = turns.select(F.col("thread").alias("t"), F.col("turn").alias("u"), "previous", "position", "quoted", "n_linked")
     n_quotes = F.when(F.col("text").rlike(QUOTED), F.size(_passages(marked_lines(F.col("text"))))).otherwise(0)
+    # a column of its own first: an alias that repeats an input's name would be taken for it inside the lambdas
+    given = given.select("thread", "turn", "role", own_text(F.col("text")).alias("own"), n_quotes.alias("n_quotes"))
     placed = given.join(turns, (F.col("thread") == F.col("t")) & (F.col("turn") == F.col("u")), "left")
     return placed.select(
-        F.col("thread").alias(thread), "position", F.col("turn").alias(turn), F.col("role").alias(role), own_text(F.col("text")).alias(text),
+        F.col("thread").alias(thread), "position", F.col("turn").alias(turn), F.col("role").alias(role), F.col("own").alias(text),
         F.coalesce("quoted", "previous").alias("parent_turn"), F.when(F.col("quoted").isNotNull(), "quote").when(F.col("previous").isNotNull(), "previous").alias("link"),
-        n_quotes.alias("n_quotes"), F.coalesce("n_linked", F.lit(0)).alias("n_linked"),
+        "n_quotes", F.coalesce("n_linked", F.lit(0)).alias("n_linked"),
     )
 
 
