@@ -140,10 +140,11 @@ def ancestors(folder: Column) -> Column:
     return F.transform(F.sequence(F.lit(0), F.size(parts)), lambda i: F.struct(i.alias("depth"), F.array_join(F.slice(parts, 1, i), "/").alias("folder")))
 
 
-def inherit(scanned: DataFrame) -> DataFrame:
-    """``scanned`` with license, origin ("own", "directory" or null) and from_folder."""
+def inherit(scanned: DataFrame, named: bool = True) -> DataFrame:
+    """``scanned`` with license, origin ("own", "directory" or null) and from_folder. Licence files are told by their
+    name, or, where files aren't ``named``, by being mostly a notice."""
     rows = scanned.withColumn("folder", F.array_join(F.filter(F.split(folder_of(F.col("path")), "/"), lambda x: x != ""), "/"))
-    is_file = F.col("path").rlike(FILE_NAME) | (F.col("share") >= FILE_SHARE)
+    is_file = F.col("path").rlike(FILE_NAME) if named else F.col("share") >= FILE_SHARE
     holding = rows.where(F.col("own").isNotNull() & is_file).groupBy("folder", "own").agg(F.max(F.round("cosine", 9)).alias("c"))
     holding = common.durable(holding.groupBy(F.col("folder").alias("hf")).agg(F.min(F.struct((-F.col("c")).alias("c"), F.col("own"))).alias("b")).select("hf", F.col("b.own").alias("license")))
     open_ = rows.where(F.col("own").isNull() & F.col("path").isNotNull()).select("folder").distinct()
@@ -159,11 +160,12 @@ def scan_licenses(files: DataFrame, key: str = "doc_id", path: Column | None = N
     """One row a row of ``files``: key, path, own, cosine, license, origin, from_folder.
 
     Without a path, documents are files named by their key in a folder of their language in one of their source. A
-    null text has no licence of its own, a null path no directory; a licence file is one by its name or by being
-    mostly a notice; of several in a directory the nearest to its template counts, then the first by name; repeated
+    null text has no licence of its own, a null path no directory; a licence file is one by its name, or,
+    of documents, by being mostly a notice; of several in a directory the nearest to its template counts, then the first by name; repeated
     rows are judged alike; an empty table gives no rows; other columns aren't read.
     """
-    if path is None:
+    named = path is not None
+    if not named:
         path = F.concat_ws("/", F.coalesce("source", F.lit("_")), F.coalesce("lang", F.lit("_")), F.concat(F.col(key).cast("string"), F.lit(".txt")))
     scanned = common.durable(scan_files(files, key, path, text, templates))
-    return inherit(scanned).select(F.col("k").alias(key), "path", "own", "cosine", "license", "origin", "from_folder")
+    return inherit(scanned, named).select(F.col("k").alias(key), "path", "own", "cosine", "license", "origin", "from_folder")
