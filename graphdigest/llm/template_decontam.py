@@ -46,7 +46,7 @@ def _hashed(t: Column, size: int) -> Column:
 def item_windows(benchmark: DataFrame, item: str, text: str) -> DataFrame:
     """item, size, pos, h, raw (the window's words), slots (places of placeholders): windows with enough literal words,
     of items shorter than a window the whole item."""
-    split = benchmark.where(F.col(item).isNotNull() & F.col(text).isNotNull()).select(F.col(item).alias("item"), F.trim(F.col(text)).alias("b")).select("item", words(F.col("b")).alias("w"), words(template(F.col("b"))).alias("t")).where("size(t) > 0 AND size(t) = size(w)")
+    split = benchmark.where(F.col(item).isNotNull() & F.col(text).isNotNull()).select(F.col(item).alias("item"), F.trim(F.col(text)).alias("b")).where("b <> ''").select("item", words(F.col("b")).alias("w"), words(template(F.col("b"))).alias("t")).where("size(t) > 0 AND size(t) = size(w)")
     sized = split.withColumn("size", F.least(F.size("t"), F.lit(WINDOW)))
     at = sized.select("item", "size", "w", "t", F.explode(F.sequence(F.lit(0), F.size("t") - F.col("size"))).alias("pos"))
     cut = at.select("item", "size", "pos", F.slice("w", F.col("pos") + 1, F.col("size")).alias("raw"), F.slice("t", F.col("pos") + 1, F.col("size")).alias("t"))
