@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 
 #: Rows that may be sent to every executor; beyond this a join shuffles both sides instead.
 BROADCAST_ROWS = 50_000
+#: The same for rows of a few numbers (48 bytes at most, so about 20 MB).
+BROADCAST_NARROW_ROWS = 400_000
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -25,7 +27,7 @@ def durable(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def sized(df: DataFrame, rows: int | None = None) -> DataFrame:
+def sized(df: DataFrame, rows: int | None = None, most: int = BROADCAST_ROWS) -> DataFrame:
     """Hint a broadcast only if ``df`` has few rows (counted here unless the caller knows)."""
-    n = df.limit(BROADCAST_ROWS + 1).count() if rows is None else rows
-    return F.broadcast(df) if n <= BROADCAST_ROWS else df
+    n = df.limit(most + 1).count() if rows is None else rows
+    return F.broadcast(df) if n <= most else df
