@@ -203,14 +203,14 @@ def link_documents(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
     classes = common.durable(usable.groupBy("class").agg(F.min("k").alias("rep"), F.min_by("bands", "k").alias("bands"), F.min("n").alias("n"), F.count("*").alias("copies")))
     banded = classes.select("rep", F.explode("bands").alias("band"))
     buckets = common.durable(banded.groupBy("band").agg(F.min("rep").alias("least"), F.max("rep").alias("most")).where("least <> most").select(F.col("band").alias("b"), "least"))
-    proposals = banded.join(common.sized(buckets), F.col("band") == F.col("b")).where("rep <> least").select("rep", "least").distinct()
+    proposals = banded.join(common.sized(buckets, most=common.BROADCAST_NARROW_ROWS), F.col("band") == F.col("b")).where("rep <> least").select("rep", "least").distinct()
     member = common.durable(connected_components(proposals, "rep", "least"))
-    members = common.durable(classes.join(common.sized(member), F.col("rep") == F.col("id")).select("rep", "component", "n", "copies"))
+    members = common.durable(classes.join(common.sized(member, most=common.BROADCAST_NARROW_ROWS), F.col("rep") == F.col("id")).select("rep", "component", "n", "copies"))
     groups = members.groupBy("component").agg(F.count("*").alias("m"), F.sum("n").alias("s"))
     block = F.least(F.greatest(F.col("m") / 16, F.lit(LEAST_BLOCK)), F.lit(MOST_BLOCK))
     groups = common.durable(groups.select(F.col("component").alias("c"), F.greatest(F.ceil(F.col("m") / block), F.ceil(F.col("s") / BLOCK_SHINGLES)).cast("int").alias("blocks")))
     placed = members.join(common.sized(groups), F.col("component") == F.col("c")).select(F.col("rep").alias("r"), "component", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int").alias("block"), "blocks", "copies")
-    texts = docs.select(F.col(key).cast("long").alias("k"), F.col(text).alias("t")).join(common.sized(common.durable(placed)), F.col("k") == F.col("r")).drop("r")
+    texts = docs.select(F.col(key).cast("long").alias("k"), F.col(text).alias("t")).join(common.sized(common.durable(placed), most=common.BROADCAST_NARROW_ROWS), F.col("k") == F.col("r")).drop("r")
     packed = texts.mapInArrow(_packed, "k long, component long, block int, blocks int, copies long, signature binary, shingles binary")
     paired = packed.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumns({"p": F.least("block", "o"), "q": F.greatest("block", "o")})
     found = common.durable(paired.select("k", "component", "block", "copies", "signature", "shingles", "p", "q").groupBy("component", "p", "q").applyInPandas(_compared, "k long, links long, root long"))
@@ -231,7 +231,7 @@ def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFr
     linked = common.durable(link_documents(docs, key, text).where("n_links > 0").select(F.col(key).alias("lk"), "class_id"))
     gone = linked.where("lk <> class_id").select("lk").distinct()
     again = linked.where("lk = class_id").groupBy("lk").count().where("count > 1").select(F.col("lk").alias("ak"))
-    left = docs.join(common.sized(common.durable(gone)), docs[key].cast("long") == F.col("lk"), "left_anti")
+    left = docs.join(common.sized(common.durable(gone), most=common.BROADCAST_NARROW_ROWS), docs[key].cast("long") == F.col("lk"), "left_anti")
     repeated = common.durable(again)
     if repeated.isEmpty():
         return left

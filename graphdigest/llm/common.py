@@ -7,7 +7,7 @@ from collections.abc import Callable, Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from graphdigest.plans.lineage import BROADCAST_ROWS, durable, shared_folder, sized  # noqa: F401
+from graphdigest.plans.lineage import BROADCAST_NARROW_ROWS, BROADCAST_ROWS, durable, shared_folder, sized  # noqa: F401
 
 #: Texts turned into Python objects at one time, by rows and by UTF-8 bytes.
 SLICE_ROWS, SLICE_BYTES = 256, 8 << 20
