@@ -540,7 +540,7 @@ def fact_features(spark, sf_dir):
 def w_facts(spark, sf_dir):
     """The three fact-checking models on one triple pattern."""
     kg = commerce(spark, sf_dir, granularity="type")
-    rows = facts.make_facts(kg, "Order", "contains", "Part").where("src % 8 = 0").persist()
+    rows = facts.make_facts(kg, "Order", "contains", "Part").persist()
     graph = facts.without_test_facts(kg, rows, "contains")
     out = []
     for model in (facts.PathWalkModel(2), facts.LocalPathModel(2), facts.DigestModel(2, b_p=5).learn(graph, rows, "contains", ("Order", "Part"))):
@@ -558,12 +558,28 @@ def keyword_suggest(spark, sf_dir):
     return spark.createDataFrame([(i, s.digest.code, sorted(s.types)) for i, s in enumerate(found)], "rank int, code string, types array<string>")
 
 
-@query(f"""WITH {sql.commerce('type')}, a AS (SELECT v.label s, x.elabel x, w.label t, src, dst FROM e x JOIN v ON src = v.vid JOIN v w ON dst = w.vid) SELECT 1 d, (SELECT count(DISTINCT src) FROM a WHERE x = 'part_of') nations,
- (SELECT count(*) FROM v WHERE label = 'Customer' AND vid IN (SELECT src FROM a WHERE x = 'located_in' AND dst IN (SELECT src FROM a WHERE x = 'part_of'))) customers""")
+_VARY = " UNION ALL ".join(f"SELECT {d} d, u, count(*) n FROM (WITH {sql.matches(CHAIN, d)} SELECT u, vid FROM m) GROUP BY u" for d in (1, 2, 3))
+
+
+@query(f"WITH {C} SELECT d::INT d, u::INT u, n FROM ({_VARY})")
 def w_vary_d(spark, sf_dir):
-    kg = commerce(spark, sf_dir, granularity="type")
-    ps = matching.PatternSet.of(spark, [pattern("(c:Customer)-[located_in]->(n:Nation),(n)-[part_of]->(r:Region)")])
-    m = matching.hop_match(kg, ps, 2)
-    members = m.groupBy().agg(F.countDistinct(F.when(F.col("u") == 0, F.col("vid"))).alias("customers"))
-    nations = kg.edges.where("elabel = 'part_of'").agg(F.countDistinct("src").alias("nations"))
-    return nations.crossJoin(F.broadcast(members)).select(F.lit(1).alias("d"), "nations", "customers")
+    """Members of each node of one fixed pattern by number of hops."""
+    kg = commerce(spark, sf_dir).persisted()
+    ps = matching.PatternSet.of(spark, [CHAIN])
+    counts = [matching.hop_match(kg, ps, d).groupBy("u").agg(F.count("*").alias("n")).select(F.lit(d).alias("d"), "u", "n") for d in (1, 2, 3)]
+    return counts[0].unionByName(counts[1]).unionByName(counts[2])
+
+
+@query()
+def w_evaluators(spark, sf_dir):
+    """Accuracy and items visited of the four evaluators on one query: direct, digest views, as many digest views at
+    random, and views of frequent subgraphs."""
+    kg = commerce(spark, sf_dir, granularity="type").persisted()
+    asked = pattern("(c:Customer)-[placed]->(o:Order),(o)-[contains]->(p:Part),(o)-[filled_by]->(s:Supplier)")
+    direct = search.search_direct(kg, asked)
+    truth = emb.answer_items(direct.embeddings, asked).persist()
+    digests = search.materialize(kg, lattice.mine_digests(kg, 1, 3, allow_loops=False), 1)
+    _, frequent = mine_frequent_subgraphs(kg, 5, 3)
+    runs = {"direct": direct, "digests": search.search_with_views(kg, asked, digests, 1, n=3), "random": search.search_random_views(kg, asked, digests, 1, 3), "frequent": search.search_with_views(kg, asked, frequent, 1, n=3)}
+    rows = [(name, emb.answer_accuracy(emb.answer_items(a.embeddings, asked), truth).first()["accuracy"], len(a.views), a.visited, kg.size) for name, a in runs.items()]
+    return spark.createDataFrame(rows, "method string, accuracy double, views int, visited long, size long")
