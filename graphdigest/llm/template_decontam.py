@@ -4,7 +4,8 @@ Numbers, the units after them and names (capitalised words inside a sentence) be
 template words of every whole document are hash-joined to those of the benchmark items. Windows that hit at one
 alignment have to fill the item's slots consistently: one value of the item always stands for one value in the
 document. So verbatim passages and re-parameterised ones are both found; an item leaks into a document if enough of
-its windows are hit.
+its windows are hit. A second template, in lower case and without names, finds copies in other capitals: a position
+of an item counts if either template hits it.
 """
 
 from __future__ import annotations
@@ -23,40 +24,59 @@ SPACE = r"[\x20\x09-\x0D]+"
 _SLOT = f"[{NUMBER}{UNIT}{NAME}]"
 
 
+def _marked(text: Column) -> Column:
+    """Numbers and units as placeholders, in lower case and without marks at the ends of words."""
+    t = F.regexp_replace(text, r"[+-]?\d+(?:[.,:/]\d+)*", NUMBER)
+    t = F.regexp_replace(t, rf"(?i)({NUMBER}\x20?)(?:{'|'.join(sorted(UNITS.split(), key=lambda u: (-len(u), u)))})(?!\p{{L}})", f"$1{UNIT}")
+    return F.regexp_replace(F.lower(t), r"(?<=[^\x20\x09-\x0D])[.,;:!?\"')\]]+(?=[\x20\x09-\x0D]|$)|(?<=^|[\x20\x09-\x0D])[\"'(\[]+(?=[^\x20\x09-\x0D])", "")
+
+
 def template(text: Column) -> Column:
     """The text with placeholders, in lower case and without marks at the ends of words; white space isn't touched, so
     that its words correspond to those of the text."""
     t = F.regexp_replace(text, _SLOT, "?")
-    t = F.regexp_replace(t, r"(?<=[\p{L}\d,;)] )\p{Lu}[\p{L}'’-]*", NAME)
-    t = F.regexp_replace(t, r"[+-]?\d+(?:[.,:/]\d+)*", NUMBER)
-    t = F.regexp_replace(t, rf"(?i)({NUMBER}\x20?)(?:{'|'.join(sorted(UNITS.split(), key=lambda u: (-len(u), u)))})(?!\p{{L}})", f"$1{UNIT}")
-    return F.regexp_replace(F.lower(t), r"(?<=[^\x20\x09-\x0D])[.,;:!?\"')\]]+(?=[\x20\x09-\x0D]|$)|(?<=^|[\x20\x09-\x0D])[\"'(\[]+(?=[^\x20\x09-\x0D])", "")
+    return _marked(F.regexp_replace(t, r"(?<=[\p{L}\d,;)] )\p{Lu}[\p{L}'’-]*", NAME))
+
+
+def folded(text: Column) -> Column:
+    """The template without names, which is the same for a text in any capitals."""
+    return _marked(F.regexp_replace(text, _SLOT, "?"))
 
 
 def words(text: Column) -> Column:
     return F.split(text, SPACE)
 
 
-def _hashed(t: Column, size: int) -> Column:
-    """An array of (pos, h) of the windows of so many words; positions count from 0."""
+def _hashes(t: Column, size: int) -> Column:
+    """The hashes of the windows of so many words, by position from 0."""
     at = F.when(F.size(t) >= size, F.sequence(F.lit(0), F.size(t) - size)).otherwise(F.array().cast("array<int>"))
-    return F.transform(at, lambda i: F.struct(i.alias("pos"), F.xxhash64(F.slice(t, i + 1, size), F.lit(size)).alias("h")))
+    return F.transform(at, lambda i: F.xxhash64(F.slice(t, i + 1, size), F.lit(size)))
+
+
+def _templates(texts: DataFrame) -> DataFrame:
+    """``texts`` (with x) with t, the words of its template, and f, those without names, null if they are the same."""
+    named = texts.withColumn("s", template(F.col("x")))
+    return named.withColumn("t", words(F.col("s"))).withColumn("f", F.when(F.col("s").contains(NAME), words(folded(F.col("x"))))).drop("s")
 
 
 def item_windows(benchmark: DataFrame, item: str, text: str) -> DataFrame:
-    """item, size, pos, h, raw (the window's words), slots (places of placeholders): windows with enough literal words,
-    of items shorter than a window the whole item."""
-    split = benchmark.where(F.col(item).isNotNull() & F.col(text).isNotNull()).select(F.col(item).alias("item"), F.trim(F.col(text)).alias("b")).where("b <> ''").select("item", words(F.col("b")).alias("w"), words(template(F.col("b"))).alias("t")).where("size(t) > 0 AND size(t) = size(w)")
-    sized = split.withColumn("size", F.least(F.size("t"), F.lit(WINDOW)))
-    at = sized.select("item", "size", "w", "t", F.explode(F.sequence(F.lit(0), F.size("t") - F.col("size"))).alias("pos"))
-    cut = at.select("item", "size", "pos", F.slice("w", F.col("pos") + 1, F.col("size")).alias("raw"), F.slice("t", F.col("pos") + 1, F.col("size")).alias("t"))
+    """item, size, pos, h, raw (the window's words), slots (places of placeholders), kind (0 with names, 1 without):
+    windows with enough literal words, of items shorter than a window the whole item. A window without names is only
+    listed as kind 0."""
+    split = benchmark.where(F.col(item).isNotNull() & F.col(text).isNotNull()).select(F.col(item).alias("item"), F.trim(F.col(text)).alias("x")).where("x <> ''")
+    split = _templates(split).withColumn("w", words(F.col("x"))).where("size(t) > 0 AND size(t) = size(w)")
+    kinds = split.select("item", "w", F.explode(F.array(F.struct(F.lit(0).alias("kind"), F.col("t")), F.struct(F.lit(1).alias("kind"), F.col("f").alias("t")))).alias("v")).select("item", "w", "v.kind", "v.t").where("size(t) = size(w)")
+    sized = kinds.withColumn("size", F.least(F.size("t"), F.lit(WINDOW)))
+    at = sized.select("item", "size", "kind", "w", "t", F.explode(F.sequence(F.lit(0), F.size("t") - F.col("size"))).alias("pos"))
+    cut = at.select("item", "size", "kind", "pos", F.slice("w", F.col("pos") + 1, F.col("size")).alias("raw"), F.slice("t", F.col("pos") + 1, F.col("size")).alias("t"))
     slots = F.filter(F.sequence(F.lit(0), F.col("size") - 1), lambda i: F.get("t", i).rlike(_SLOT))
-    out = cut.select("item", "size", "pos", F.xxhash64("t", F.col("size")).alias("h"), "raw", slots.alias("slots"))
-    return out.where((F.col("size") - F.size("slots")) * WINDOW >= LITERAL * F.col("size")).distinct()
+    out = cut.select("item", "size", "kind", "pos", F.xxhash64("t", F.col("size")).alias("h"), "raw", slots.alias("slots")).where((F.col("size") - F.size("slots")) * WINDOW >= LITERAL * F.col("size"))
+    return out.groupBy("item", "size", "pos", "h", "raw", "slots").agg(F.min("kind").alias("kind"))
 
 
 def find_leaks(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text", share: float = SHARE) -> DataFrame:
-    """A row for each document and item that leaks into it: key, item, n_windows (of the item), n_matched, share.
+    """A row for each document and item that leaks into it: key, item, n_windows (of the item), n_matched, share. The
+    figures are those of the template with names if it alone makes the leak, else those of both templates together.
 
     Null texts and texts without windows leak nothing; items without words or with too few literal words can't be
     found; documents that share a key are told apart by their text and reported under it once an item, with the most
@@ -64,35 +84,42 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text:
     narrow windows meet the benchmark's, which are broadcast if they are few; texts are never shuffled.
     """
     bench = common.durable(item_windows(benchmark, item, item_text))
-    totals = bench.groupBy("item").agg(F.countDistinct("pos").alias("n_windows"))
+    modes = [F.when(F.col("kind") == 0, 0), F.lit(1)]  # 0: the template with names only, 1: either
+    of_modes = lambda df: df.withColumn("mode", F.explode(F.array_compact(F.array(*modes))))
+    totals = of_modes(bench).groupBy("item", "mode").agg(F.countDistinct("pos").alias("n_windows"))
     sizes = sorted({r["size"] for r in bench.select("size").distinct().collect()})  # at most WINDOW of them
     picked = docs.select(F.col(key).alias("k"), F.col(text).alias("x")).where(F.col("x").isNotNull())
     named = picked.select("k", "x", F.xxhash64("x").alias("th"))
-    t = words(template(F.col("x")))
     if not sizes:
         sizes = [WINDOW]
-    windows = named.select("k", "th", t.alias("t")).select("k", "th", F.inline(F.concat(*[_hashed(F.col("t"), s) for s in sizes])))
-    keys = bench.select(F.col("h").alias("bh"), "item", F.col("pos").alias("bpos"), (F.size("slots") > 0).alias("open"))
-    hits = common.durable(windows.join(common.sized(keys), F.col("h") == F.col("bh")).select("k", "th", "item", "pos", "bpos", "open"))
-    filled = hits.where("open").select("k", "th", "item", "pos", "bpos")
+    # where both templates have one hash, the second is left out
+    other = lambda t, f: F.zip_with(t, f, lambda a, b: F.when(a.isNull() | (a != b), b))
+    arrays = _templates(named).select("k", "th", *[_hashes(F.col(c), s).alias(f"{c}{s}") for s in sizes for c in "tf"])
+    placed = lambda h, kind: F.transform(h, lambda h, i: F.struct(i.alias("pos"), h.alias("h"), F.lit(kind).alias("mine")))
+    each = [x for s in sizes for x in (placed(F.col(f"t{s}"), 0), F.when(F.size(f"f{s}") > 0, placed(other(F.col(f"t{s}"), F.col(f"f{s}")), 1)).otherwise(F.array().cast("array<struct<pos:int,h:bigint,mine:int>>")))]
+    windows = arrays.select("k", "th", F.inline(F.concat(*each))).where("h IS NOT NULL")
+    keys = bench.select(F.col("h").alias("bh"), "item", F.col("pos").alias("bpos"), F.col("kind").alias("theirs"), (F.size("slots") > 0).alias("open"))
+    met = windows.join(common.sized(keys), F.col("h") == F.col("bh")).select("k", "th", "item", "pos", "bpos", "theirs", F.greatest("mine", "theirs").alias("kind"), "open")
+    hits = common.durable(of_modes(met))
+    filled = hits.where("open").select("k", "th", "item", "pos", "bpos", "theirs", "mode")
     if not filled.isEmpty():
-        hits = hits.join(common.sized(_clashes(named, bench, filled)), (F.col("k").eqNullSafe(F.col("ck"))) & (F.col("th") == F.col("cth")) & (F.col("item") == F.col("ci")) & (F.col("pos") - F.col("bpos") == F.col("shift")), "left_anti")
-    matched = hits.groupBy("k", "th", "item").agg(F.countDistinct("bpos").alias("m")).groupBy("k", "item").agg(F.max("m").alias("n_matched"))
-    joined = matched.join(common.sized(totals.withColumnRenamed("item", "i")), F.col("item") == F.col("i"))
-    out = joined.select(F.col("k").alias(key), F.col("item").alias(item), "n_windows", "n_matched", (F.col("n_matched") / F.col("n_windows")).alias("share"))
-    return out.where(F.col("n_matched") >= share * F.col("n_windows"))
+        hits = hits.join(common.sized(_clashes(named, bench, filled)), (F.col("k").eqNullSafe(F.col("ck"))) & (F.col("th") == F.col("cth")) & (F.col("item") == F.col("ci")) & (F.col("mode") == F.col("cm")) & (F.col("pos") - F.col("bpos") == F.col("shift")), "left_anti")
+    matched = hits.groupBy("k", "th", "item", "mode").agg(F.countDistinct("bpos").alias("m")).groupBy("k", "item", "mode").agg(F.max("m").alias("n_matched"))
+    joined = matched.join(common.sized(totals.select(F.col("item").alias("i"), F.col("mode").alias("o"), "n_windows")), (F.col("item") == F.col("i")) & (F.col("mode") == F.col("o")))
+    found = joined.where(F.col("n_matched") >= share * F.col("n_windows")).groupBy("k", "item").agg(F.min(F.struct("mode", "n_windows", "n_matched")).alias("v"))
+    return found.select(F.col("k").alias(key), F.col("item").alias(item), "v.n_windows", "v.n_matched", (F.col("v.n_matched") / F.col("v.n_windows")).alias("share"))
 
 
 def _clashes(named: DataFrame, bench: DataFrame, filled: DataFrame) -> DataFrame:
-    """Alignments (ck, cth, ci, shift) in which one value of the item's slots meets two values of the document's."""
+    """Alignments (ck, cth, ci, cm, shift) in which one value of the item's slots meets two values of the document's."""
     wanted = common.durable(filled.select(F.col("k").alias("wk"), F.col("th").alias("wth")).distinct())
     raw = named.join(common.sized(wanted), F.col("k").eqNullSafe(F.col("wk")) & (F.col("th") == F.col("wth"))).select("wk", "wth", words(F.col("x")).alias("w")).dropDuplicates(["wk", "wth"])
-    at = raw.join(filled, F.col("wk").eqNullSafe(F.col("k")) & (F.col("wth") == F.col("th"))).select("k", "th", "item", "pos", "bpos", F.slice("w", F.col("pos") + 1, WINDOW).alias("mine"))
-    own = common.sized(bench.where("size(slots) > 0").select(F.col("item").alias("i"), F.col("pos").alias("p"), "raw", "slots"))
+    at = raw.join(filled, F.col("wk").eqNullSafe(F.col("k")) & (F.col("wth") == F.col("th"))).select("k", "th", "item", "pos", "bpos", "theirs", "mode", F.slice("w", F.col("pos") + 1, WINDOW).alias("mine"))
+    own = common.sized(bench.where("size(slots) > 0").select(F.col("item").alias("i"), F.col("pos").alias("p"), F.col("kind").alias("j"), "raw", "slots"))
     value = lambda words, i: F.regexp_replace(F.lower(F.get(words, i)), r"[.,;:!?\"'()\[\]]+$", "")
-    pairs = at.join(own, (F.col("item") == F.col("i")) & (F.col("bpos") == F.col("p"))).select("k", "th", "item", (F.col("pos") - F.col("bpos")).alias("shift"), F.explode(F.transform("slots", lambda s: F.struct(value("raw", s).alias("a"), value("mine", s).alias("b")))).alias("v"))
-    values = pairs.groupBy("k", "th", "item", "shift", "v.a").agg(F.min("v.b").alias("low"), F.max("v.b").alias("high"))
-    return common.durable(values.where("low <> high").select(F.col("k").alias("ck"), F.col("th").alias("cth"), F.col("item").alias("ci"), "shift").distinct())
+    pairs = at.join(own, (F.col("item") == F.col("i")) & (F.col("bpos") == F.col("p")) & (F.col("theirs") == F.col("j"))).select("k", "th", "item", "mode", (F.col("pos") - F.col("bpos")).alias("shift"), F.explode(F.transform("slots", lambda s: F.struct(value("raw", s).alias("a"), value("mine", s).alias("b")))).alias("v"))
+    values = pairs.groupBy("k", "th", "item", "mode", "shift", "v.a").agg(F.min("v.b").alias("low"), F.max("v.b").alias("high"))
+    return common.durable(values.where("low <> high").select(F.col("k").alias("ck"), F.col("th").alias("cth"), F.col("item").alias("ci"), F.col("mode").alias("cm"), "shift").distinct())
 
 
 def drop_leaks(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:

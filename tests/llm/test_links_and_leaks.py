@@ -103,6 +103,17 @@ def test_reparameterised_items_are_found(spark):
     assert template_decontam.find_leaks(df.limit(0), bench).count() == 0 and template_decontam.find_leaks(df, bench.limit(0)).count() == 0
 
 
+def test_copies_in_other_capitals_are_found(spark):
+    item = "In the small shop Anna Berg buys 12 kg of apples and then Anna Berg sells 5 kg of them to her brother Tom for 30 euros in total today"
+    plain = " ".join(prose(40))
+    around = lambda i, t: f"{' '.join(prose(15))} {t} {' '.join(prose(15))}"
+    docs = [(n * 10 + i, around(i, how(t))) for n, t in enumerate((item, plain), 1) for i, how in enumerate((str, str.upper, str.lower, str.title))] + [(30, " ".join(prose(200)).upper())]
+    df = spark.createDataFrame(docs, "doc_id long, text string")
+    bench = spark.createDataFrame([(1, item), (2, plain)], "item_id long, text string")
+    got = sorted((r["doc_id"], r["item_id"]) for r in template_decontam.find_leaks(df, bench).collect())
+    assert got == [(n * 10 + i, n) for n in (1, 2) for i in range(4)]
+
+
 def test_template(spark):
     row = spark.createDataFrame([("He said Mr Smith ran 12.5 km, then 3kg (more) of \"it\".",)], "t string").select(template_decontam.template(F.col("t")).alias("x")).first()
     n, u, p = template_decontam.NUMBER, template_decontam.UNIT, template_decontam.NAME
