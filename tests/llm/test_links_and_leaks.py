@@ -114,6 +114,16 @@ def test_copies_in_other_capitals_are_found(spark):
     assert got == [(n * 10 + i, n) for n in (1, 2) for i in range(4)]
 
 
+def test_parts_and_edited_copies_are_found(spark):
+    plain, short, brief = prose(40), prose(20), prose(15)
+    changed = lambda w, at: w[:at] + ["qqq"] + w[at + 1 :]
+    around = lambda w: " ".join(prose(15) + w + prose(15))
+    docs = [(1, around(plain[:20])), (2, around(changed(short, 10))), (3, around(changed(brief, 7))), (4, around(brief[:7] + ["qqq"] + brief[7:])), (5, around(plain[:6])), (6, " ".join(prose(400))), (7, around(plain[15:30]).upper()), (8, " ".join(plain[:20]))]
+    bench = spark.createDataFrame([(1, " ".join(plain)), (2, " ".join(short)), (3, " ".join(brief))], "item_id long, text string")
+    got = {(r["doc_id"], r["item_id"]): (r["n_matched"], r["n_windows"]) for r in template_decontam.find_leaks(spark.createDataFrame(docs, "doc_id long, text string"), bench).collect()}
+    assert got == {(1, 1): (13, 33), (8, 1): (13, 33), (2, 2): (5, 13), (3, 3): (0, 8), (4, 3): (1, 8), (7, 1): (8, 33)}
+
+
 def test_template(spark):
     row = spark.createDataFrame([("He said Mr Smith ran 12.5 km, then 3kg (more) of \"it\".",)], "t string").select(template_decontam.template(F.col("t")).alias("x")).first()
     n, u, p = template_decontam.NUMBER, template_decontam.UNIT, template_decontam.NAME
