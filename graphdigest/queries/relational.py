@@ -55,6 +55,15 @@ def join_nulleq(spark, sf_dir):
     return d.join(e, F.col("a").eqNullSafe(F.col("b"))).select("doc_id", "toxic")
 
 
+@query("SELECT d.doc_id, l.toxic FROM documents d JOIN (SELECT nullif(doc_id, (SELECT min(doc_id) FROM labels)) k, toxic FROM labels) l ON nullif(d.doc_id, (SELECT max(doc_id) FROM documents)) IS NOT DISTINCT FROM l.k")
+def join_nulleq_whole(spark, sf_dir):
+    """Whole tables: the last document and the first label have a null key and so meet."""
+    docs, labels = load(spark, sf_dir, "documents").select("doc_id"), load(spark, sf_dir, "labels").select("doc_id", "toxic")
+    d = docs.crossJoin(F.broadcast(docs.agg(F.max("doc_id").alias("last")))).select("doc_id", F.nullif("doc_id", "last").alias("a"))
+    e = labels.crossJoin(F.broadcast(labels.agg(F.min("doc_id").alias("first")))).select("toxic", F.nullif("doc_id", "first").alias("b"))
+    return d.join(e, F.col("a").eqNullSafe(F.col("b"))).select("doc_id", "toxic")
+
+
 @query("SELECT event_id, o_orderkey FROM events JOIN orders ON user_id = o_custkey AND epoch(ts) BETWEEN epoch(o_orderdate) AND epoch(o_orderdate) + 86400 * 30")
 def join_interval(spark, sf_dir):
     e = load(spark, sf_dir, "events").select("event_id", "user_id", F.unix_timestamp(F.col("ts").cast("timestamp")).alias("t"))
@@ -195,6 +204,11 @@ for _name, _op in {"union": "UNION", "union_all": "UNION ALL", "intersect": "INT
     ORACLE[f"set_{_name}"] = f"SELECT l_suppkey k FROM lineitem {_op} SELECT s_suppkey FROM supplier WHERE s_suppkey % 3 = 0"
 
 
+for _name, _op in {"union": "UNION", "union_all": "UNION ALL", "intersect": "INTERSECT", "intersect_all": "INTERSECT ALL", "except": "EXCEPT", "except_all": "EXCEPT ALL"}.items():
+    QUERIES[f"set_{_name}_whole"] = lambda spark, sf_dir, name=_name: ops.set_operation(load(spark, sf_dir, "customer").select(F.col("c_custkey").alias("k")), load(spark, sf_dir, "orders").select(F.col("o_custkey").alias("k")), name)
+    ORACLE[f"set_{_name}_whole"] = f"SELECT c_custkey k FROM customer {_op} SELECT o_custkey FROM orders"
+
+
 @query("SELECT p_partkey, upper(split_part(p_name, ' ', 1)) w, length(p_name) n, replace(p_brand, 'Brand', 'B') b, p_name LIKE '%small%' AS s, levenshtein(p_type, 'SMALL') d, substr(p_name, 2, 3) x FROM part")
 def fn_string(spark, sf_dir):
     return load(spark, sf_dir, "part").select("p_partkey", F.upper(F.split_part("p_name", F.lit(" "), F.lit(1))).alias("w"), F.length("p_name").alias("n"), F.replace("p_brand", F.lit("Brand"), F.lit("B")).alias("b"), F.col("p_name").like("%small%").alias("s"), F.levenshtein("p_type", F.lit("SMALL")).alias("d"), F.substring("p_name", 2, 3).alias("x"))
