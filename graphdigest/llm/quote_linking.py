@@ -1,8 +1,10 @@
 """Quotation linking: replies are joined to the messages that they quote, in DataFrame functions only.
 
 Quote marks at the start of a line give its nesting level. Runs of lines of one level are passages; normalised and
-hashed, they are joined to the whole texts, paragraphs and lines of other messages of the thread. A reply hangs on the
-latest earlier message that its outermost quotes come from; without such a quote, on the turn before it.
+hashed, they and their paragraphs, lines and sentences are joined to the whole texts, paragraphs, lines and sentences
+of other messages of the thread. A passage comes from the earlier message that covers most of it, the latest of several
+that cover as much. A reply hangs on the latest message that its outermost quotes come from; without such a quote, on
+the turn before it.
 """
 
 from __future__ import annotations
@@ -19,6 +21,10 @@ QUOTED = r"(?m)^[ \t]*>"
 ANNOUNCED = r"(?i)^[ \t]*(?:on .{1,200} wrote|am .{1,200} schrieb.{0,100}|le .{1,200} a écrit|el .{1,200} escribió)[ \t]*:[ \t]*$"
 #: Turns of one bucket; a thread of any length is numbered bucket by bucket.
 BUCKET = 1024
+#: Where a passage is cut; sentences don't depend on how the lines are wrapped.
+CUTS = (r"\n\s*\n", r"\n", r"(?<=[.!?])\s+|\n\s*\n")
+#: Share of a quoted passage that a message has to cover.
+COVERED = 0.5
 
 
 def normalised(passage: Column) -> Column:
@@ -66,18 +72,21 @@ def numbered_turns(messages: DataFrame) -> DataFrame:
 
 
 def quote_links(messages: DataFrame) -> DataFrame:
-    """thread, turn, level, source_turn: for each quoted passage the latest earlier message of the thread that has it.
-    ``messages`` has thread, turn, text."""
+    """thread, turn, level, h, source_turn: for each quoted passage the earlier message of the thread that covers most of
+    it, in whole or by paragraphs, lines or sentences. ``messages`` has thread, turn, text."""
     quoting = messages.where(F.col("text").rlike(QUOTED) & F.col("thread").isNotNull() & F.col("turn").isNotNull())
-    quotes = quoting.select("thread", "turn", F.explode(_passages(marked_lines(F.col("text")))).alias("q")).select("thread", "turn", "q.level", _digest(F.col("q.passage")).alias("h")).where("h IS NOT NULL").distinct()
-    quotes = common.durable(quotes)
+    passages = quoting.select("thread", "turn", F.explode(_passages(marked_lines(F.col("text")))).alias("q")).select("thread", "turn", "q.level", "q.passage", _digest(F.col("q.passage")).alias("h")).where("h IS NOT NULL").dropDuplicates(["thread", "turn", "level", "h"])
+    cuts = F.array(*[F.struct(F.lit(n).alias("cut"), u.alias("units")) for n, u in enumerate((F.array("passage"), *[F.split("passage", c) for c in CUTS]))])
+    units = passages.select("thread", "turn", "level", "h", F.length(normalised(F.col("passage"))).alias("total"), F.explode(cuts).alias("c")).select("thread", "turn", "level", "h", "total", "c.cut", F.explode("c.units").alias("u"))
+    quotes = common.durable(units.select("thread", "turn", "level", "h", "total", "cut", F.length(normalised(F.col("u"))).alias("n"), _digest(F.col("u")).alias("uh")).where("uh IS NOT NULL").distinct())
     threads = common.durable(quotes.select(F.col("thread").alias("qt")).distinct())
     own = own_text(F.col("text"))
-    parts = F.array_distinct(F.concat(F.array(own), F.split(own, r"\n\s*\n"), F.split(own, r"\n")))
+    parts = F.array_distinct(F.concat(F.array(own), *[F.split(own, c) for c in CUTS]))
     near = messages.where(F.col("text").isNotNull() & F.col("turn").isNotNull()).join(common.sized(threads), F.col("thread") == F.col("qt"), "left_semi")
     sources = near.select(F.col("thread").alias("st"), F.col("turn").alias("source"), F.explode(parts).alias("p")).select("st", "source", _digest(F.col("p")).alias("sh")).where("sh IS NOT NULL").distinct()
-    found = quotes.join(sources, (F.col("thread") == F.col("st")) & (F.col("h") == F.col("sh")) & (F.col("source") < F.col("turn")))
-    return found.groupBy("thread", "turn", "level", "h").agg(F.max("source").alias("source_turn"))
+    found = quotes.join(sources, (F.col("thread") == F.col("st")) & (F.col("uh") == F.col("sh")) & (F.col("source") < F.col("turn")))
+    covered = found.groupBy("thread", "turn", "level", "h", "total", "source", "cut").agg(F.sum("n").alias("n")).where(F.col("n") >= COVERED * F.col("total"))
+    return covered.groupBy("thread", "turn", "level", "h").agg(F.max(F.struct("n", "source"))["source"].alias("source_turn"))
 
 
 def reply_conversations(messages: DataFrame, thread: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text") -> DataFrame:

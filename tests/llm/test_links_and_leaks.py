@@ -153,6 +153,18 @@ def test_quotes_are_linked(spark):
     assert quote_linking.reply_conversations(df.limit(0)).count() == 0
 
 
+def test_partial_and_wrapped_quotes_are_linked(spark):
+    source = "First part here.\n\nSecond part\nof three lines\nends now.\n\nThird one. It has a long second sentence. And a last."
+    rows = [
+        (0, source), (1, "unrelated"), (2, "> First part here.\n>\n> Second part\n> of three lines\n> ends now.\na"), (3, "> Second part\n> of three lines\nb"), (4, "> It has a long second sentence.\nc"),
+        (5, "> Third one. It has a\n> long second sentence.\nd"), (6, "> Third one. But all the rest of this passage was never said by anyone\ne"), (7, "It has a long second sentence."), (8, "> Third one. It has a long second sentence.\nf"),
+    ]
+    df = spark.createDataFrame([(1, t, "user", x) for t, x in rows], "conv_id long, turn long, role string, text string")
+    got = {r["turn"]: (r["parent_turn"], r["link"], r["n_linked"]) for r in quote_linking.reply_conversations(df).collect()}
+    assert all(got[t] == (0, "quote", 1) for t in (2, 3, 4, 5, 8)), got
+    assert got[6] == (5, "previous", 0)
+
+
 def test_long_threads_are_numbered_by_bucket(spark):
     turns = sorted(RNG.sample(range(9000), 3000))
     df = spark.createDataFrame([(1, t) for t in turns + turns[:5]], "thread long, turn long")
