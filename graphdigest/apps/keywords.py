@@ -14,7 +14,8 @@ from graphdigest.sources.graphs import KG, load, vid
 
 
 def tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(vid, type, token) of the words in names of parts, customers, suppliers, nations and regions, documents, turns."""
+    """(vid, type, token) of the words in parts' names and types, nations, regions, customers' segments, benchmark
+    items and documents."""
     parts = []
     for name, kind, key, column in (("part", "Part", "p_partkey", "p_name"), ("part", "Part", "p_partkey", "p_type"), ("nation", "Nation", "n_nationkey", "n_name"), ("region", "Region", "r_regionkey", "r_name"), ("customer", "Customer", "c_custkey", "c_mktsegment"), ("benchmark", "BenchItem", "item_id", "text"), ("documents", "Document", "doc_id", "text")):
         rows = load(spark, sf_dir, name)
