@@ -3,9 +3,11 @@
 For each language and source, location and scatter of the transformed statistics are minimum-covariance-determinant
 estimates: concentration steps that keep the h documents nearest to the present estimate. A step is one grouped
 aggregation over a narrow table: documents are counted, with their moments, by group and by bin of their squared
-Mahalanobis distance; the bins, at most some hundreds a group, say where the nearest h end. So no group, however
-large, meets in one task, nothing is sampled and the choice of the nearest h is exact up to the width of one bin.
-Groups too small for an estimate are pooled by language, and then altogether.
+Mahalanobis distance; the bins, at most some hundreds a group, say where the nearest h end; of the bin in which they
+end, the share that is missing counts. So no group, however large, meets in one task, and nothing is sampled.
+
+Every language and source has an estimate of its own, whatever its size, shrunk to that of its language as if PRIOR rows
+of the language belonged to it; a language's is shrunk to that of all rows in the same way.
 """
 
 from __future__ import annotations
@@ -18,6 +20,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StringType, StructField, StructType
 
 from graphdigest.llm import common
 from graphdigest.llm.text_stats import base_stats
@@ -25,11 +28,13 @@ from graphdigest.llm.text_stats import base_stats
 STATS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 LEAST_WORDS, MOST_REPEAT = 50, 50  # the contract's base thresholds: words, percent of words
 #: Standard deviations (in transformed units) added to every scatter: counts that are mostly zero have no spread in
-#: the nearest h, and lengths are no fault. In the order of ``transformed``.
-FLOOR = (1.5, 0.1, 0.5, 1.5, 1.5)
+#: the nearest h, and lengths are no fault. In the order of x0 to x4.
+FLOOR = (1.5, 0.1, 0.5, 1.0, 1.0)
 P = len(FLOOR)
-#: Share of a group that is concentrated on, steps, quantile of the chi-square cutoff, rows that a group needs.
-SHARE, STEPS, CUTOFF, LEAST_ROWS = 0.75, 5, 0.99999, 200
+#: Share of a group that is concentrated on, steps at most, quantile of the chi-square cutoff.
+SHARE, STEPS, CUTOFF = 0.75, 8, 0.99999
+#: Rows that an estimate's parent counts as; change of the mean log determinant at which the steps end.
+PRIOR, SETTLED = 100.0, 1e-3
 BINS = 8  # bins of distance for each doubling
 
 
@@ -63,9 +68,9 @@ def consistency(share: float) -> float:
 
 def text_statistics(docs: DataFrame, key: str = "doc_id", text: str = "text", lang: str = "lang", source: str = "source", carry: tuple[str, ...] = ()) -> DataFrame:
     """k, lang, source, the five statistics and x0..x4, their transforms; with the columns named in ``carry``."""
-    kinds = {c: docs.schema[c].dataType for c in carry}
     picked = docs.select(F.col(key).alias("k"), F.col(lang).cast("string").alias("lang"), F.col(source).cast("string").alias("source"), F.col(text).alias("t"), *[F.col(c).alias(f"c_{i}") for i, c in enumerate(carry)])
-    schema = f"k {docs.schema[key].dataType.simpleString()}, lang string, source string, " + "".join(f"c_{i} {kinds[c].simpleString()}, " for i, c in enumerate(carry)) + ", ".join(f"{s} long" for s in (*STATS, "n_lines"))
+    carried = [StructField(f"c_{i}", docs.schema[c].dataType) for i, c in enumerate(carry)]
+    schema = StructType([StructField("k", docs.schema[key].dataType), StructField("lang", StringType()), StructField("source", StringType()), *carried, *(StructField(s, LongType()) for s in (*STATS, "n_lines"))])
 
     def counted(batches):
         for part, texts in common.slices(batches, "t"):
@@ -100,52 +105,75 @@ def _moments():
     return [F.count("*").alias("n"), *[F.sum(f"x{i}").alias(f"s{i}") for i in range(P)], *[F.sum(F.col(f"x{i}") * F.col(f"x{j}")).alias(f"q{i}{j}") for i in range(P) for j in range(i, P)]]
 
 
-def _estimate(rows: pd.DataFrame, factor: float) -> tuple[list[float], list[float]]:
-    n = rows["n"].sum()
-    mean = np.array([rows[f"s{i}"].sum() for i in range(P)]) / n
-    scatter = np.diag(np.square(FLOOR))
+def _estimate(rows: pd.DataFrame, factor: float) -> tuple[float, list[float], np.ndarray]:
+    """Rows, centre and scatter (without the floor) of moments that are weighted by the column f."""
+    sums = rows.drop(columns=["gid", "bin"], errors="ignore").multiply(rows["f"], axis=0).sum()
+    n = sums["n"]
+    mean = np.array([sums[f"s{i}"] for i in range(P)]) / n
+    scatter = np.empty((P, P))
     for i in range(P):
         for j in range(i, P):
-            c = factor * (rows[f"q{i}{j}"].sum() / n - mean[i] * mean[j])
-            scatter[i, j] += c
-            scatter[j, i] += c if i != j else 0
-    return mean.tolist(), np.linalg.inv(scatter).ravel().tolist()
+            scatter[i, j] = scatter[j, i] = factor * (sums[f"q{i}{j}"] / n - mean[i] * mean[j])
+    return float(n), mean.tolist(), scatter
+
+
+def _inverse(scatter: np.ndarray) -> tuple[list[float], float]:
+    """Inverse and log determinant of a scatter with the floor."""
+    whole = scatter + np.diag(np.square(FLOOR))
+    return np.linalg.inv(whole).ravel().tolist(), float(np.linalg.slogdet(whole)[1])
 
 
 def _concentrated(rows: pd.DataFrame) -> pd.DataFrame:
     rows = rows.sort_values("bin")
-    need = math.ceil(SHARE * rows["n"].sum())
-    near = rows[rows["n"].cumsum() - rows["n"] < need]
-    m, w = _estimate(near, consistency(min(0.999, near["n"].sum() / rows["n"].sum())))
-    return pd.DataFrame({"gid": [rows["gid"].iloc[0]], "m": [m], "w": [w]})
+    n = rows["n"].to_numpy(dtype=float)
+    need = math.ceil(SHARE * n.sum())
+    share = np.clip((need - (n.cumsum() - n)) / n, 0, 1)
+    _, m, scatter = _estimate(rows.assign(f=share)[share > 0], consistency(min(0.999, need / n.sum())))
+    w, det = _inverse(scatter)
+    return pd.DataFrame({"gid": [rows["gid"].iloc[0]], "m": [m], "w": [w], "det": [det]})
 
 
 def _reweighted(rows: pd.DataFrame) -> pd.DataFrame:
-    m, w = _estimate(rows, consistency(0.975))
-    return pd.DataFrame({"gid": [rows["gid"].iloc[0]], "m": [m], "w": [w]})
+    n, m, scatter = _estimate(rows.assign(f=1.0), consistency(0.975))
+    return pd.DataFrame({"gid": [rows["gid"].iloc[0]], "n": [n], "m": [m], "s": [scatter.ravel().tolist()]})
+
+
+def _inverted(batches):
+    for b in batches:
+        out = [_inverse(np.array(s).reshape(P, P))[0] for s in b.column(3).to_pylist()]
+        yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), pa.array(out, pa.list_(pa.float64()))], names=["lang", "source", "m", "w"])
 
 
 def fit_groups(stats: DataFrame) -> tuple[DataFrame, int]:
     """lang, source, m, w of every language and source in ``stats``, and how many they are."""
     candidates = stats.where("NOT base_failed").select("lang", "source", *[f"x{i}" for i in range(P)])
-    pools = candidates.groupBy("lang", "source").agg(F.count("*").alias("n"))
-    every = stats.select("lang", "source").distinct().join(pools.withColumnsRenamed({"lang": "l", "source": "s"}), F.col("lang").eqNullSafe(F.col("l")) & F.col("source").eqNullSafe(F.col("s")), "left").select("lang", "source", F.coalesce("n", F.lit(0)).alias("n"))
-    by_lang = every.where(F.col("n") < LEAST_ROWS).groupBy("lang").agg(F.sum("n").alias("ln")).withColumnRenamed("lang", "l")
-    gid = F.when(F.col("n") >= LEAST_ROWS, F.to_json(F.struct(F.lit(2).alias("level"), "lang", "source"))).when(F.col("ln") >= LEAST_ROWS, F.to_json(F.struct(F.lit(1).alias("level"), "lang"))).otherwise(F.lit("all"))
-    groups = common.durable(every.join(by_lang, F.col("lang").eqNullSafe(F.col("l")), "left").select("lang", "source", gid.alias("gid")))
+    level = lambda n, *by: F.to_json(F.struct(F.lit(n).alias("level"), *by))
+    groups = common.durable(stats.select("lang", "source").distinct().select("lang", "source", F.lit("all").alias("g0"), level(1, "lang").alias("g1"), level(2, "lang", "source").alias("g2")))
     n_groups = groups.count()
-    rows = _with(candidates, groups, n_groups)
+    rows = _with(candidates, groups, n_groups).select(F.explode(F.array("g0", "g1", "g2")).alias("gid"), *[f"x{i}" for i in range(P)])
     start = rows.groupBy("gid").agg(*[F.percentile_approx(f"x{i}", [0.25, 0.5, 0.75], 1000).alias(f"h{i}") for i in range(P)])
     spread = [F.lit(1.0) / (F.pow((F.col(f"h{i}")[2] - F.col(f"h{i}")[0]) / 1.349, 2) + FLOOR[i] ** 2) for i in range(P)]
     centre = common.durable(start.select("gid", F.array(*[F.col(f"h{i}")[1] for i in range(P)]).alias("m"), F.array(*[spread[i] if i == j else F.lit(0.0) for i in range(P) for j in range(P)]).alias("w")))
-    form = "gid string, m array<double>, w array<double>"
+    before = None
     for _ in range(STEPS):
-        binned = _apply(rows, centre, n_groups).groupBy("gid", _bin().alias("bin")).agg(*_moments())
-        centre = common.durable(binned.groupBy("gid").applyInPandas(_concentrated, form))
-    inside = _apply(rows, centre, n_groups).where(F.col("d2") <= chi2_quantile(0.975, P)).groupBy("gid").agg(*_moments())
-    last = inside.groupBy("gid").applyInPandas(_reweighted, form)
-    fitted = groups.join(common.sized(centre.join(last.withColumnsRenamed({"gid": "g", "m": "m2", "w": "w2"}), F.col("gid") == F.col("g"), "left").select("gid", F.coalesce("m2", "m").alias("m"), F.coalesce("w2", "w").alias("w")), n_groups), "gid", "left")
-    return common.durable(fitted.select("lang", "source", "m", "w")), n_groups
+        binned = _apply(rows, centre, 3 * n_groups).groupBy("gid", _bin().alias("bin")).agg(*_moments())
+        centre = common.durable(binned.groupBy("gid").applyInPandas(_concentrated, "gid string, m array<double>, w array<double>, det double"))
+        now = centre.agg(F.avg("det")).first()[0]
+        if now is None or (before is not None and abs(now - before) < SETTLED):
+            break
+        before = now
+    inside = _apply(rows, centre, 3 * n_groups).where(F.col("d2") <= chi2_quantile(0.975, P)).groupBy("gid").agg(*_moments())
+    own = common.durable(inside.groupBy("gid").applyInPandas(_reweighted, "gid string, n double, m array<double>, s array<double>"))
+    out = groups
+    for i in range(3):
+        side = own.select(F.col("gid").alias(f"k{i}"), F.col("n").alias(f"n{i}"), F.col("m").alias(f"m{i}"), F.col("s").alias(f"s{i}"))
+        out = out.join(common.sized(side, 3 * n_groups), F.col(f"g{i}") == F.col(f"k{i}"), "left").drop(f"k{i}")
+        weight = F.col(f"n{i}") / (F.col(f"n{i}") + PRIOR)
+        for c in ("m", "s") if i else ():
+            mixed = F.zip_with(f"{c}{i}", f"{c}{i - 1}", lambda a, b: weight * a + (1 - weight) * b)  # noqa: B023
+            out = out.withColumn(f"{c}{i}", F.coalesce(mixed, f"{c}{i - 1}"))
+    fitted = out.where("s2 IS NOT NULL").select("lang", "source", F.col("m2").alias("m"), F.col("s2").alias("s"))
+    return common.durable(fitted.mapInArrow(_inverted, "lang string, source string, m array<double>, w array<double>")), n_groups
 
 
 def _with(rows: DataFrame, groups: DataFrame, n_groups: int) -> DataFrame:
@@ -167,9 +195,9 @@ def quality_rules(docs: DataFrame, key: str = "doc_id", text: str = "text", lang
     """One row a row of ``docs``: key, the five statistics, base_failed, kept, distance2.
 
     A null text has no words and fails the base rules; null languages and sources form groups of their own; repeated
-    rows are judged alike (and count as often); if fewer rows than a group needs pass the base rules in all, they are
-    estimated together; an empty table gives no rows; other columns aren't read. Texts are read once: the statistics
-    are checkpointed, the steps run over them.
+    rows are judged alike (and count as often); a group without rows that pass the base rules has its language's estimate;
+    ties in distance share a bin; an empty table gives no rows; other columns aren't read. Texts are read once: the
+    statistics are checkpointed, the steps run over them.
     """
     stats = common.durable(text_statistics(docs, key, text, lang, source))
     out = judge(stats, *fit_groups(stats))
@@ -177,8 +205,12 @@ def quality_rules(docs: DataFrame, key: str = "doc_id", text: str = "text", lang
 
 
 def keep_documents(docs: DataFrame, key: str = "doc_id", text: str = "text", lang: str = "lang", source: str = "source") -> DataFrame:
-    """The rows of ``docs`` that the rules keep, all their columns unchanged. The statistics are taken in a first pass
-    for the estimates and again in the filtering pass, so that texts are never shuffled."""
+    """The rows of ``docs`` that the rules keep, all their columns unchanged, whatever their names and types.
+
+    The statistics are taken in a first pass for the estimates and again in the filtering pass, so that texts are never
+    shuffled. Null and empty texts have no words and go; null languages and sources are groups of their own; repeated
+    rows are judged alike; an empty table gives no rows.
+    """
     stats = common.durable(text_statistics(docs, key, text, lang, source))
     fitted, n_groups = fit_groups(stats)
     columns = tuple(docs.columns)
