@@ -24,6 +24,11 @@ def op4_quote_linking(spark, sf_dir):
     return quote_linking.reply_conversations(table(spark, sf_dir, "conversations"))
 
 
+def quoted_replies(spark, sf_dir):
+    """op4's operator over the conversations with a whole earlier message quoted in every reply."""
+    return quote_linking.reply_conversations(quote_linking.quoting_replies(table(spark, sf_dir, "conversations")))
+
+
 def op5_byte_bpe(spark, sf_dir):
     return sp_bpe.round_trip(table(spark, sf_dir, "documents"))
 
@@ -48,5 +53,5 @@ def op10_url_filter(spark, sf_dir):
     return url_filter.judge_urls(table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op1_mcd_rules, op2_template_decontam, op3_mil_toxicity, op4_quote_linking, op5_byte_bpe, op6_bayes_join, op7_license_scan, op8_bayes_quality, op9_token_counts, op10_url_filter)} | {"pipeline": corpus_pipeline.run}
-ORACLE_SQL = {"op2_template_decontam": template_decontam.ORACLE_SQL, "op4_quote_linking": quote_linking.ORACLE_SQL, "op6_bayes_join": bayes_join.ORACLE_SQL, "op10_url_filter": url_filter.ORACLE_SQL}
+QUERIES = {f.__name__: f for f in (op1_mcd_rules, op2_template_decontam, op3_mil_toxicity, op4_quote_linking, op5_byte_bpe, op6_bayes_join, op7_license_scan, op8_bayes_quality, op9_token_counts, op10_url_filter)} | {"quoted_replies": quoted_replies, "pipeline": corpus_pipeline.run}
+ORACLE_SQL = {"op2_template_decontam": template_decontam.ORACLE_SQL, "op4_quote_linking": quote_linking.ORACLE_SQL, "quoted_replies": quote_linking.QUOTING_ORACLE_SQL, "op6_bayes_join": bayes_join.ORACLE_SQL, "op10_url_filter": url_filter.ORACLE_SQL}

@@ -2,9 +2,10 @@
 
 Quote marks at the start of a line give its nesting level. Runs of lines of one level are passages; normalised and
 hashed, they and their paragraphs, lines and sentences are joined to the whole texts, paragraphs, lines and sentences
-of other messages of the thread. A passage comes from the earlier message that covers most of it, the latest of several
-that cover as much. A reply hangs on the latest message that its outermost quotes come from; without such a quote, on
-the turn before it.
+of other messages of the thread. Of the messages that were the last to say a part of a passage before it was quoted, it
+comes from the one that covers most of it, the latest of several that cover as much. A reply hangs on the latest message
+that its outermost quotes come from; without such a quote, on the turn before it. These links make a tree of each
+thread; a reply to another message than the turn before it begins a branch, which is a conversation of its own.
 """
 
 from __future__ import annotations
@@ -71,9 +72,52 @@ def numbered_turns(messages: DataFrame) -> DataFrame:
     return counted.join(common.sized(before), (F.col("thread") == F.col("t")) & (F.col("bucket") == F.col("b"))).select("thread", "turn", F.coalesce("lag", "end").alias("previous"), (F.col("rank") + F.col("skip")).alias("position"))
 
 
+def latest_before(rows: DataFrame, keys: list[str], value: str, itself: bool) -> DataFrame:
+    """``rows`` with latest, the largest ``value`` among the rows of the same keys with an earlier turn (or, if
+    ``itself``, that turn too). Windows reach over a bucket of turns, and over the buckets' maxima."""
+    rows = rows.withColumn("bucket", F.floor(F.col("turn") / BUCKET))
+    within = Window.partitionBy(*keys, "bucket").orderBy("turn").rangeBetween(Window.unboundedPreceding, 0 if itself else -1)
+    over = Window.partitionBy(*keys).orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
+    tops = rows.groupBy(*keys, "bucket").agg(F.max(value).alias("top"))
+    carried = common.durable(tops.select(*[F.col(c).alias(f"b_{c}") for c in (*keys, "bucket")], F.max("top").over(over).alias("carried")).where("carried IS NOT NULL"))
+    same = [F.col(c) == F.col(f"b_{c}") for c in (*keys, "bucket")]
+    near = rows.withColumn("near", F.max(value).over(within))
+    out = near.join(common.sized(carried), same, "left").withColumn("latest", F.coalesce("near", "carried"))
+    return out.drop("near", "carried", "bucket", *[f"b_{c}" for c in (*keys, "bucket")])
+
+
+def reply_tree(turns: DataFrame) -> DataFrame:
+    """thread, turn, branch, position: the turn that begins its branch, and how many messages are above it in its chain
+    of replies. ``turns`` has thread, turn, previous, position (by turns) and quoted.
+
+    The turns of a branch follow each other, so that only branches, not turns, hang on one another; their depths are
+    summed by pointer doubling, in as many rounds as the logarithm of the deepest nesting.
+    """
+    off = F.col("quoted").isNotNull() & (F.col("previous").isNull() | (F.col("quoted") != F.col("previous")))
+    begun = turns.select("thread", "turn", "quoted", F.col("position").alias("rank"), F.when(off | F.col("previous").isNull(), F.col("turn")).alias("begin"))
+    placed = common.durable(latest_before(begun, ["thread"], "begin", True).select("thread", "turn", "rank", F.when(F.col("begin").isNotNull() & F.col("quoted").isNotNull(), F.col("quoted")).alias("answered"), F.col("latest").alias("branch")))
+    heads = placed.where("answered IS NOT NULL").select(F.col("thread").alias("bt"), F.col("turn").alias("begin"), F.col("rank").alias("first"), "answered")
+    heads = common.durable(heads)
+    if heads.isEmpty():
+        return placed.select("thread", "turn", "branch", F.col("rank").alias("position"))
+    asked = placed.select(F.col("thread").alias("t"), F.col("turn").alias("u"), F.col("rank").alias("ur"), F.col("branch").alias("up"))
+    open_ = asked.join(common.sized(heads), (F.col("t") == F.col("bt")) & (F.col("u") == F.col("answered"))).select("bt", "begin", "first", "ur", "up")
+    first = heads.select(F.col("bt").alias("t"), F.col("begin").alias("u"), F.col("first").alias("uf"))
+    # a branch that hangs on the thread's first one has no head above it, and ranks are depths there
+    nodes = open_.join(common.sized(first), (F.col("bt") == F.col("t")) & (F.col("up") == F.col("u")), "left")
+    nodes = common.durable(nodes.select("bt", "begin", "first", F.when(F.col("uf").isNotNull(), F.col("up")).alias("up"), (F.col("ur") - F.coalesce("uf", F.lit(0)) + 1).alias("depth")))
+    while not nodes.where("up IS NOT NULL").isEmpty():
+        above = nodes.select(F.col("bt").alias("t"), F.col("begin").alias("u"), F.col("up").alias("next"), F.col("depth").alias("more"))
+        joined = nodes.join(common.sized(above), (F.col("bt") == F.col("t")) & (F.col("up") == F.col("u")), "left")
+        nodes = common.durable(joined.select("bt", "begin", "first", F.col("next").alias("up"), (F.col("depth") + F.coalesce("more", F.lit(0))).alias("depth")))
+    deep = placed.join(common.sized(nodes.select("bt", "begin", "first", "depth")), (F.col("thread") == F.col("bt")) & (F.col("branch") == F.col("begin")), "left")
+    return deep.select("thread", "turn", "branch", (F.col("rank") - F.coalesce("first", F.lit(0)) + F.coalesce("depth", F.lit(0))).alias("position"))
+
+
 def quote_links(messages: DataFrame) -> DataFrame:
     """thread, turn, level, h, source_turn: for each quoted passage the earlier message of the thread that covers most of
-    it, in whole or by paragraphs, lines or sentences. ``messages`` has thread, turn, text."""
+    it, in whole or by paragraphs, lines or sentences, among those that were the last to say one of these parts before.
+    A part that was said and quoted very often is so met once a quote. ``messages`` has thread, turn, text."""
     quoting = messages.where(F.col("text").rlike(QUOTED) & F.col("thread").isNotNull() & F.col("turn").isNotNull())
     passages = quoting.select("thread", "turn", F.explode(_passages(marked_lines(F.col("text")))).alias("q")).select("thread", "turn", "q.level", "q.passage", _digest(F.col("q.passage")).alias("h")).where("h IS NOT NULL").dropDuplicates(["thread", "turn", "level", "h"])
     cuts = F.array(*[F.struct(F.lit(n).alias("cut"), u.alias("units")) for n, u in enumerate((F.array("passage"), *[F.split("passage", c) for c in CUTS]))])
@@ -84,16 +128,24 @@ def quote_links(messages: DataFrame) -> DataFrame:
     parts = F.array_distinct(F.concat(F.array(own), *[F.split(own, c) for c in CUTS]))
     near = messages.where(F.col("text").isNotNull() & F.col("turn").isNotNull()).join(common.sized(threads), F.col("thread") == F.col("qt"), "left_semi")
     sources = near.select(F.col("thread").alias("st"), F.col("turn").alias("source"), F.explode(parts).alias("p")).select("st", "source", _digest(F.col("p")).alias("sh")).where("sh IS NOT NULL").distinct()
-    found = quotes.join(sources, (F.col("thread") == F.col("st")) & (F.col("uh") == F.col("sh")) & (F.col("source") < F.col("turn")))
+    asked = common.durable(quotes.select(F.col("thread").alias("qt"), F.col("uh").alias("qh")).distinct())
+    said = common.durable(sources.join(common.sized(asked), (F.col("st") == F.col("qt")) & (F.col("sh") == F.col("qh")), "left_semi"))
+    events = said.select(F.col("st").alias("thread"), F.col("sh").alias("uh"), F.col("source").alias("turn"), "source").unionByName(quotes.select("thread", "uh", "turn").distinct().withColumn("source", F.lit(None).cast(said.schema["source"].dataType)))
+    last = latest_before(events, ["thread", "uh"], "source", False).where("source IS NULL AND latest IS NOT NULL").select(F.col("thread").alias("lt"), F.col("turn").alias("lu"), F.col("uh").alias("lh"), "latest")
+    likely = quotes.join(last, (F.col("thread") == F.col("lt")) & (F.col("turn") == F.col("lu")) & (F.col("uh") == F.col("lh"))).select(F.col("thread").alias("ct"), F.col("turn").alias("cu"), F.col("level").alias("cl"), F.col("h").alias("ch"), "latest").distinct()
+    pairs = quotes.join(likely, (F.col("thread") == F.col("ct")) & (F.col("turn") == F.col("cu")) & (F.col("level") == F.col("cl")) & (F.col("h") == F.col("ch")))
+    found = pairs.join(said, (F.col("thread") == F.col("st")) & (F.col("uh") == F.col("sh")) & (F.col("source") == F.col("latest")))
     covered = found.groupBy("thread", "turn", "level", "h", "total", "source", "cut").agg(F.sum("n").alias("n")).where(F.col("n") >= COVERED * F.col("total"))
     return covered.groupBy("thread", "turn", "level", "h").agg(F.max(F.struct("n", "source"))["source"].alias("source_turn"))
 
 
 def reply_conversations(messages: DataFrame, thread: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text") -> DataFrame:
-    """One row a row of ``messages``: thread, position, turn, role, text (without quotes), parent_turn, link, n_quotes, n_linked.
+    """One row a row of ``messages``: thread, branch, position, turn, role, text (without quotes), parent_turn, link, n_quotes, n_linked.
 
-    position orders a thread so that every message follows the one it answers; link is "quote", "previous", or null
-    for a message that answers none. A null text stays null; rows without thread or turn have null position and
+    parent_turn is the message that it answers, position how many are above it in its chain of replies, branch the turn
+    that begins its branch: ordered by branch and position, a thread gives one conversation after the other, each
+    message after the one it answers, and a branch's first one has the position after its parent's. link is "quote",
+    "previous", or null for a message that answers none. A null text stays null; rows without thread or turn have null position and
     parent; rows with one thread and turn are versions of one message; empty tables give no rows; other columns aren't
     read.
     """
@@ -102,21 +154,39 @@ def reply_conversations(messages: DataFrame, thread: str = "conv_id", turn: str
     first = links.groupBy("thread", "turn").agg(F.min("level").alias("level"), F.countDistinct("h").alias("n_linked"))
     outer = links.join(first.select(F.col("thread").alias("t"), F.col("turn").alias("u"), F.col("level").alias("l"), "n_linked"), (F.col("thread") == F.col("t")) & (F.col("turn") == F.col("u")) & (F.col("level") == F.col("l"))).groupBy("thread", "turn").agg(F.max("source_turn").alias("quoted"), F.max("n_linked").alias("n_linked"))
     turns = numbered_turns(given).join(common.sized(outer.withColumnsRenamed({"thread": "t", "turn": "u"})), (F.col("thread") == F.col("t")) & (F.col("turn") == F.col("u")), "left")
-    turns = turns.select(F.col("thread").alias("t"), F.col("turn").alias("u"), "previous", "position", "quoted", "n_linked")
+    turns = common.durable(turns.select("thread", "turn", "previous", "position", "quoted", "n_linked"))
+    tree = reply_tree(turns).select(F.col("thread").alias("rt"), F.col("turn").alias("ru"), "branch", F.col("position").alias("deep"))
+    turns = turns.join(tree, (F.col("thread") == F.col("rt")) & (F.col("turn") == F.col("ru")))
+    turns = turns.select(F.col("thread").alias("t"), F.col("turn").alias("u"), "previous", "branch", F.col("deep").alias("position"), "quoted", "n_linked")
     n_quotes = F.when(F.col("text").rlike(QUOTED), F.size(_passages(marked_lines(F.col("text"))))).otherwise(0)
     # a column of its own first: an alias that repeats an input's name would be taken for it inside the lambdas
     given = given.select("thread", "turn", "role", own_text(F.col("text")).alias("own"), n_quotes.alias("n_quotes"))
     placed = given.join(turns, (F.col("thread") == F.col("t")) & (F.col("turn") == F.col("u")), "left")
     return placed.select(
-        F.col("thread").alias(thread), "position", F.col("turn").alias(turn), F.col("role").alias(role), F.col("own").alias(text),
+        F.col("thread").alias(thread), "branch", "position", F.col("turn").alias(turn), F.col("role").alias(role), F.col("own").alias(text),
         F.coalesce("quoted", "previous").alias("parent_turn"), F.when(F.col("quoted").isNotNull(), "quote").when(F.col("previous").isNotNull(), "previous").alias("link"),
         "n_quotes", F.coalesce("n_linked", F.lit(0)).alias("n_linked"),
     )
 
 
+def quoting_replies(messages: DataFrame) -> DataFrame:
+    """Conversations in which a message quotes a whole earlier one: of a thread's turns n > 0, that of number
+    (conv_id + 7 n) mod n is quoted line by line, above the text. Turns are numbered without holes in the table."""
+    earlier = messages.select(F.col("conv_id").alias("qc"), F.col("turn").alias("qt"), F.col("text").alias("quoted"))
+    picked = F.when(F.col("turn") > 0, F.pmod(F.col("conv_id") + 7 * F.col("turn"), F.col("turn")))
+    both = messages.join(earlier, (F.col("conv_id") == F.col("qc")) & (picked == F.col("qt")), "left")
+    lines = F.concat(F.lit("> "), F.regexp_replace("quoted", "\n", "\n> "), F.lit("\n"), F.col("text"))
+    return both.select("conv_id", "turn", "role", F.coalesce(lines, F.col("text")).alias("text"))
+
+
+QUOTING_SQL = """
+SELECT m.conv_id, m.turn, m.role, coalesce('> ' || replace(q.text, chr(10), chr(10) || '> ') || chr(10) || m.text, m.text) AS text
+FROM conversations m LEFT JOIN conversations q ON q.conv_id = m.conv_id AND m.turn > 0 AND q.turn = (m.conv_id + 7 * m.turn) % greatest(m.turn, 1)
+"""
+
 #: DuckDB SQL for reply_conversations over conversations: one line a row, one passage a run of lines of a level.
 ORACLE_SQL = r"""
-WITH m AS (SELECT conv_id, turn, role, text, row_number() OVER () r FROM conversations),
+WITH RECURSIVE m AS (SELECT conv_id, turn, role, text, row_number() OVER () r FROM conversations),
 l AS (
   SELECT r, i, regexp_extract(line, '^((?:[ \t]*>)+)', 1) marks, regexp_replace(line, '^(?:[ \t]*>)+[ \t]?', '') line
   FROM (SELECT r, unnest(range(1, len(s) + 1)) i, unnest(s) line FROM (SELECT r, regexp_split_to_array(text, '\r?\n') s FROM m WHERE text IS NOT NULL))),
@@ -135,10 +205,17 @@ k AS (
   WHERE q.p <> '' GROUP BY ALL),
 b AS (SELECT conv_id, turn, max(source) FILTER (WHERE level = low) quoted, count(DISTINCT p) n_linked FROM (SELECT *, min(level) OVER (PARTITION BY conv_id, turn) low FROM k) GROUP BY ALL),
 n AS (
-  SELECT conv_id, turn, row_number() OVER w - 1 AS position, lag(turn) OVER w previous
-  FROM (SELECT DISTINCT conv_id, turn FROM m WHERE conv_id IS NOT NULL AND turn IS NOT NULL) WINDOW w AS (PARTITION BY conv_id ORDER BY turn))
-SELECT conv_id, position, turn, role, own AS text, coalesce(quoted, previous) parent_turn,
+  SELECT conv_id, turn, lag(turn) OVER w previous
+  FROM (SELECT DISTINCT conv_id, turn FROM m WHERE conv_id IS NOT NULL AND turn IS NOT NULL) WINDOW w AS (PARTITION BY conv_id ORDER BY turn)),
+p AS (SELECT conv_id, turn, previous, coalesce(quoted, previous) parent, quoted FROM n LEFT JOIN b USING (conv_id, turn)),
+d(conv_id, turn, position, branch) AS (
+  SELECT conv_id, turn, 0::BIGINT, turn FROM p WHERE parent IS NULL
+  UNION ALL SELECT p.conv_id, p.turn, d.position + 1, CASE WHEN quoted IS NOT NULL AND quoted <> previous THEN p.turn ELSE d.branch END
+  FROM d JOIN p ON p.conv_id = d.conv_id AND p.parent = d.turn)
+SELECT conv_id, branch, position, turn, role, own AS text, coalesce(quoted, previous) parent_turn,
   CASE WHEN quoted IS NOT NULL THEN 'quote' WHEN previous IS NOT NULL THEN 'previous' END link,
   (SELECT count(*) FROM q WHERE q.r = c.r) n_quotes, coalesce(n_linked, 0) n_linked
-FROM c LEFT JOIN n USING (conv_id, turn) LEFT JOIN b USING (conv_id, turn)
+FROM c LEFT JOIN (SELECT conv_id, turn, previous FROM n) USING (conv_id, turn) LEFT JOIN d USING (conv_id, turn) LEFT JOIN b USING (conv_id, turn)
 """
+#: The same over conversations with quotes.
+QUOTING_ORACLE_SQL = ORACLE_SQL.replace("FROM conversations)", f"FROM ({QUOTING_SQL}))", 1)
