@@ -2,9 +2,10 @@
 
 Every rule is a regular expression with the literal tokens that any URL it matches must contain as whole tokens. One
 grouped count over all URLs tells how common each of these tokens is; a rule is filed under its rarest one. Judging is
-then a narrow map: the tokens of a URL fetch candidate rules, and only these run their regular expression. Rules
-without a literal token are candidates for every URL. Precedence: site rules (host suffix and path prefix), the
-longest first; then pattern rules in the order given; else ``allow``.
+then a narrow map: the tokens of a URL fetch candidate rules, and only these run their regular expression. A rule with
+alternatives is filed as one rule for each; a host in the form of an address has the token ADDRESS. Rules without any
+token are candidates for every URL; none of the standard rules is. Precedence: site rules (host suffix and path prefix),
+the longest first; then pattern rules in the order given; else ``allow``.
 """
 
 from __future__ import annotations
@@ -17,9 +18,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from graphdigest.llm import common
+
 TOKEN = re.compile(r"[a-z0-9]+")
 URL = re.compile(r"^.*?://([^/?#]*)([^?#]*)", re.S)
 ASCII_LOWER = {c: c + 32 for c in range(65, 91)}
+#: Token of URLs whose host begins like a numeric address; no literal token has a mark in it.
+ADDRESS, ADDRESS_HOST = "#address", r"^[a-z]+://[0-9]+[.][0-9]+[.]"
 #: Rules are held by every task; this bounds them.
 MOST_RULES = 1_000_000
 
@@ -47,6 +52,11 @@ def pattern_rule(verdict: str, name: str, pattern: str, tokens: Sequence[str] =
     return Rule(name, verdict, pattern, tuple(tokens))
 
 
+def word_rules(verdict: str, name: str, pattern: str, words: Sequence[str]) -> tuple[Rule, ...]:
+    """A pattern with one of the words in place of ``{}``, as a rule of the same name for each word."""
+    return tuple(pattern_rule(verdict, name, pattern.replace("{}", w), (w,)) for w in words)
+
+
 #: fixed values: the site rules of the query's contract
 SITE_RULES = (
     site_rule("block", "com/en/"),
@@ -59,9 +69,9 @@ SITE_RULES = (
 PATTERN_RULES = (
     pattern_rule("block", "feed-tracking", r"[?&]utm_source=feed\b", ("utm", "source", "feed")),
     pattern_rule("block", "paged-referral", r"[?&]page=\d+&ref=\w+", ("page", "ref")),
-    pattern_rule("block", "login-page", r"/(?:login|signin|logout)(?:[/?#]|$)"),
-    pattern_rule("block", "bare-address", r"^[a-z]+://\d{1,3}(?:\.\d{1,3}){3}(?=[:/?#]|$)"),
-    pattern_rule("block", "archive-file", r"\.(?:zip|exe|iso|apk)(?:[?#]|$)"),
+    *word_rules("block", "login-page", r"/{}(?:[/?#]|$)", ("login", "signin", "logout")),
+    pattern_rule("block", "bare-address", r"^[a-z]+://\d{1,3}(?:\.\d{1,3}){3}(?=[:/?#]|$)", (ADDRESS,)),
+    *word_rules("block", "archive-file", r"\.{}(?:[?#]|$)", ("zip", "exe", "iso", "apk")),
 )
 
 
@@ -77,8 +87,10 @@ def token_counts(urls: DataFrame, url: str, rules: Iterable[Rule]) -> dict[str,
     if not wanted:
         return {}
     lower = F.translate(F.col(url), "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
-    found = F.array_intersect(F.split(lower, "[^a-z0-9]+"), F.array(*[F.lit(t) for t in wanted]))
-    counted = urls.select(F.explode(found).alias("token")).groupBy("token").agg(F.count("*").alias("n"))
+    words = F.concat(F.split(lower, "[^a-z0-9]+"), F.when(lower.rlike(ADDRESS_HOST), F.array(F.lit(ADDRESS))).otherwise(F.array().cast("array<string>")))
+    found = F.explode(F.array_distinct(words))
+    held = urls.sparkSession.createDataFrame([(t,) for t in wanted], "wanted string")
+    counted = urls.select(found.alias("token")).join(F.broadcast(held), F.col("token") == F.col("wanted"), "left_semi").groupBy("token").agg(F.count("*").alias("n"))
     return dict.fromkeys(wanted, 0) | {r["token"]: r["n"] for r in counted.collect()}  # at most a row a wanted token
 
 
@@ -97,13 +109,14 @@ class Judge:
 
     def __init__(self, rules: Sequence[Rule], index: dict[str, list[int]]):
         self.rules, self.index, self.tried = rules, index, 0
-        self.compiled = [re.compile(r.pattern) for r in rules]
+        self.compiled = common.Memo(lambda i: re.compile(self.rules[i].pattern), 100_000)
+        self.address = re.compile(ADDRESS_HOST)
 
     def __call__(self, url: str | None) -> tuple[str, str, str | None, str | None, str]:
         host, path = host_and_path(url)
         lower = (url or "").translate(ASCII_LOWER)
         site, best = f"{host}\n{path}", None
-        for token in {"", *TOKEN.findall(lower)}:
+        for token in {"", *TOKEN.findall(lower), *((ADDRESS,) if self.address.match(lower) else ())}:
             for i in self.index.get(token, ()):
                 r = self.rules[i]
                 rank = (0, -len(r.name), i) if r.site else (1, 0, i)
