@@ -2,12 +2,14 @@
 
 The pre-tokens of a slice of texts that aren't counted yet lie in one flat array of symbols with an array of starts.
 In each round every sequence merges all places of its lowest-ranked pair at once; sequences without a known pair leave
-with the number of symbols that are left. Counts of frequent pre-tokens are remembered, within a bound.
+with the number of symbols that are left. Long sequences, which need very many rounds, keep their places filed by rank
+between rounds, so that a round costs what it merges. Counts of frequent pre-tokens are remembered, within a bound.
 """
 
 from __future__ import annotations
 
 import functools
+import heapq
 import json
 from collections.abc import Sequence
 
@@ -21,8 +23,8 @@ from pyspark.sql import functions as F
 from graphdigest.llm import common, pretokens
 
 NONE = np.int64(1) << 40  # the rank of a pair that is never merged
-#: Bytes of pre-tokens merged in one go.
-MERGE_BYTES = 1 << 19
+#: Bytes of pre-tokens merged in one go, and bytes from which a pre-token is merged with filed places.
+MERGE_BYTES, LONG = 1 << 19, 1 << 11
 
 
 class Merges:
@@ -74,6 +76,66 @@ class Merges:
 
     def count(self, pieces: Sequence[bytes]) -> np.ndarray:
         """Symbols left of each piece once no pair can be merged."""
+        long = [i for i, p in enumerate(pieces) if len(p) >= LONG]
+        if not long:
+            return self._short(pieces)
+        out = self._short([b"" if len(p) >= LONG else p for p in pieces])
+        for i in long:
+            out[i] = self._long(pieces[i])
+        return out
+
+    def _long(self, piece: bytes) -> int:
+        """The same rounds for one sequence. Places are filed by the rank of the pair that begins there; a merge files
+        anew only the two pairs beside it."""
+        ids = self.first[np.frombuffer(piece, dtype=np.uint8)].copy()
+        n = len(ids)
+        after, before = np.arange(1, n + 1), np.arange(-1, n - 1)  # n: none
+        rank = np.append(self.pair_ranks(ids[:-1], ids[1:]), NONE)
+        filed: dict[int, list[np.ndarray]] = {}
+        todo: list[int] = []
+
+        def file(at: np.ndarray) -> None:
+            at = at[rank[at] < NONE]
+            order = np.argsort(rank[at], kind="stable")
+            at = at[order]
+            ends = np.flatnonzero(np.r_[np.diff(rank[at]) != 0, True]) + 1 if len(at) else []
+            begin = 0
+            for end in ends:
+                r = int(rank[at[begin]])
+                if r not in filed:
+                    filed[r] = []
+                    heapq.heappush(todo, r)
+                filed[r].append(at[begin:end])
+                begin = end
+
+        file(np.arange(n))
+        left = n
+        while todo:
+            r = heapq.heappop(todo)
+            hit = np.unique(np.concatenate(filed.pop(r)))
+            hit = hit[rank[hit] == r]
+            if not len(hit):
+                continue
+            run = np.r_[True, after[hit[:-1]] != hit[1:]]  # in a run like aaa, every second place from its start
+            begin = np.maximum.accumulate(np.where(run, np.arange(len(hit)), 0))
+            hit = hit[(np.arange(len(hit)) - begin) % 2 == 0]
+            gone = after[hit]
+            ids[hit] = self.made[r]
+            after[hit] = after[gone]
+            inner = after[hit] < n
+            before[after[hit][inner]] = hit[inner]
+            rank[gone] = NONE
+            left -= len(hit)
+            rank[hit] = NONE
+            rank[hit[inner]] = self.pair_ranks(ids[hit[inner]], ids[after[hit[inner]]])
+            prior = before[hit]
+            prior = prior[prior >= 0]
+            rank[prior] = self.pair_ranks(ids[prior], ids[after[prior]])
+            file(np.unique(np.concatenate([hit, prior])))
+        return left
+
+    def _short(self, pieces: Sequence[bytes]) -> np.ndarray:
+        """The rounds of all sequences side by side."""
         sizes = np.fromiter(map(len, pieces), dtype=np.int64, count=len(pieces))
         left = sizes.copy()
         ids = self.first[np.frombuffer(b"".join(pieces), dtype=np.uint8)]
