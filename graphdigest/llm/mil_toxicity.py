@@ -20,8 +20,8 @@ from pyspark.sql import functions as F
 
 from graphdigest.llm import common
 
-#: Training documents of each class at most (those whose hashed key is smallest), and features at most (the clearest).
-SAMPLE, MOST_FEATURES = 8_000, 20_000
+#: Training documents of each class at most: those whose hashed key is smallest.
+SAMPLE = 8_000
 #: A feature has to lie in so many training documents, with so large a z score between the classes.
 LEAST_DOCS, LEAST_Z = 3, 4.0
 BEGINNINGS = (4, 5, 6, 7, 8)
@@ -83,24 +83,45 @@ class Scorer:
         return -math.expm1(nothing), n, at
 
 
-def fit_noisy_or(docs: list[tuple[int, int, list[list[int]]]], n_features: int) -> tuple[np.ndarray, float]:
-    """Weights (not negative) and bias. docs: label, number of sentences, features of those sentences that have any."""
-    y = np.array([d[0] for d in docs], dtype=float)
-    bags = [(i, s) for i, d in enumerate(docs) for s in d[2]]
-    owner = np.array([i for i, _ in bags], dtype=np.int64)
-    sizes = np.array([len(s) for _, s in bags], dtype=np.int64)
-    feature = np.fromiter((f for _, s in bags for f in s), dtype=np.int64, count=int(sizes.sum()))
-    bag = np.repeat(np.arange(len(bags)), sizes)
-    empty = np.array([d[1] for d in docs], dtype=float) - np.bincount(owner, minlength=len(docs))
+@dataclass(frozen=True)
+class Bags:
+    """Training documents as flat arrays: label and number of sentences of each; of sentences with features, the
+    document and the number of features; and the features themselves."""
+
+    y: np.ndarray
+    n: np.ndarray
+    owner: np.ndarray
+    sizes: np.ndarray
+    feature: np.ndarray
+
+    @staticmethod
+    def of(docs: list[tuple[int, int, list[list[int]]]]) -> "Bags":
+        """docs: label, number of sentences, features of those sentences that have any."""
+        found = [(i, s) for i, d in enumerate(docs) for s in d[2]]
+        flat = [f for _, s in found for f in s]
+        return Bags(np.array([d[0] for d in docs], float), np.array([d[1] for d in docs], float), np.array([i for i, _ in found], np.int64), np.array([len(s) for _, s in found], np.int64), np.array(flat, np.int64))
+
+
+def loss_and_gradient(bags: Bags, w: np.ndarray, b: float) -> tuple[float, np.ndarray]:
+    """Mean log-likelihood of the labels less the ridge, and its derivatives by the weights and the bias (last)."""
+    docs, n_features = len(bags.y), len(w)
+    bag = np.repeat(np.arange(len(bags.owner)), bags.sizes)
+    empty = bags.n - np.bincount(bags.owner, minlength=docs)
+    z = b + np.bincount(bag, w[bags.feature], minlength=len(bags.owner))
+    none = np.minimum(-np.bincount(bags.owner, softplus(z), minlength=docs) - empty * softplus(b), -1e-9)  # log of no toxic sentence
+    pull = np.where(bags.y > 0, -np.exp(none) / -np.expm1(none), 1.0)  # d likelihood / d none
+    dz = -pull[bags.owner] / (1 + np.exp(-z))
+    grad = np.r_[np.bincount(bags.feature, dz[bag], minlength=n_features) / docs - RIDGE * w / max(n_features, 1), (dz.sum() - (pull * empty).sum() / (1 + math.exp(-b))) / docs]
+    value = np.where(bags.y > 0, np.log(-np.expm1(none)), none).mean() - RIDGE * (w**2).sum() / (2 * max(n_features, 1))
+    return float(value), grad
+
+
+def fit_noisy_or(bags: Bags, n_features: int) -> tuple[np.ndarray, float]:
+    """Weights (not negative) and bias that make the labels likeliest under the noisy-or."""
     w, b = np.full(n_features, 1.0), -5.0
     first, second = np.zeros(n_features + 1), np.zeros(n_features + 1)
     for t in range(1, STEPS + 1):
-        z = b + np.bincount(bag, w[feature], minlength=len(bags))
-        none = np.minimum(-np.bincount(owner, softplus(z), minlength=len(docs)) - empty * softplus(b), -1e-9)  # log of no toxic sentence
-        pull = np.where(y > 0, -np.exp(none) / -np.expm1(none), 1.0)  # d likelihood / d none
-        s = 1 / (1 + np.exp(-z))
-        dz = -pull[owner] * s
-        grad = np.r_[np.bincount(feature, dz[bag], minlength=n_features) / len(docs) - RIDGE * w / max(n_features, 1), (dz.sum() - (pull * empty).sum() / (1 + math.exp(-b))) / len(docs)]
+        grad = loss_and_gradient(bags, w, b)[1]
         first, second = 0.9 * first + 0.1 * grad, 0.999 * second + 0.001 * grad**2
         move = RATE * (first / (1 - 0.9**t)) / (np.sqrt(second / (1 - 0.999**t)) + 1e-9)
         w, b = np.maximum(w + move[:-1], 0.0), min(b + move[-1], -1.0)
@@ -144,17 +165,20 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
     total = sample.mapInArrow(_counted, "feature string, clean long, toxic long").groupBy("feature").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
     pooled = (F.col("clean") + F.col("toxic")) / (n0 + n1)
     z = (F.col("toxic") / n1 - F.col("clean") / n0) / F.sqrt(pooled * (1 - pooled) * (1 / n0 + 1 / n1) + 1e-12)
-    best = total.where(F.col("toxic") >= LEAST_DOCS).withColumn("z", z).where(F.col("z") >= LEAST_Z).orderBy(F.desc("z"), "feature").limit(MOST_FEATURES)
-    number = {r["feature"]: i for i, r in enumerate(best.collect())}
+    best = total.where(F.col("toxic") >= LEAST_DOCS).withColumn("z", z).where(F.col("z") >= LEAST_Z).select("feature")
+    number = {f: i for i, f in enumerate(sorted(r["feature"] for r in best.collect()))}  # words of the bounded sample
 
     def bagged(batches):
         find = common.Memo(lambda w: [number[f] for f in word_features(w) if f in number])
         for part, texts in common.slices(batches, "t"):
-            rows = [(y, *_bags(text, find)) for y, text in zip(part.column(1).to_pylist(), texts)]
-            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.list_(pa.list_(pa.int32())))], names=["y", "n", "bags"])
-
-    rows = sample.mapInArrow(bagged, "y int, n long, bags array<array<int>>").toArrow().to_pylist()
-    w, b = fit_noisy_or([(r["y"], r["n"], r["bags"]) for r in rows], len(number))
+            n, bags = zip(*(_bags(text, find) for text in texts))
+            sizes = [[len(x) for x in b] for b in bags]
+            flat = [[f for x in b for f in x] for b in bags]
+            yield pa.RecordBatch.from_arrays([part.column(1).cast(pa.int32()), pa.array(n, pa.int64()), pa.array(sizes, pa.list_(pa.int32())), pa.array(flat, pa.list_(pa.int32()))], names=["y", "n", "sizes", "found"])
+
+    rows = sample.mapInArrow(bagged, "y int, n long, sizes array<int>, found array<int>").toArrow().combine_chunks()
+    sizes, found = (rows[c].combine_chunks() for c in ("sizes", "found"))
+    w, b = fit_noisy_or(Bags(rows["y"].to_numpy().astype(float), rows["n"].to_numpy().astype(float), np.repeat(np.arange(len(sizes)), sizes.value_lengths().to_numpy()), sizes.flatten().to_numpy(), found.flatten().to_numpy()), len(number))
     return SentenceModel({f: float(w[i]) for f, i in number.items() if w[i] > 1e-3}, b)
 
 
