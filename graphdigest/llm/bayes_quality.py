@@ -15,6 +15,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
 from graphdigest.llm import common
 from graphdigest.llm.text_stats import base_stats
@@ -78,7 +79,8 @@ def fit(docs: DataFrame, labels: DataFrame, key: str, text: str, label: str) ->
     """Fitted to at most SAMPLE labelled rows; of these, features, never texts, come to the driver."""
     one = labels.where(F.col(key).isNotNull() & F.col(label).isNotNull()).groupBy(F.col(key).alias("lk")).agg(F.max(label).alias("y"))
     chosen = one.orderBy(F.xxhash64(F.col("lk").cast("string")), "lk").limit(SAMPLE)
-    joined = docs.select(F.col(key).alias("k"), F.col(text).alias("t")).join(F.broadcast(chosen), F.col("k") == F.col("lk")).select("t", F.col("y").cast("double").alias("y"))
+    joined = docs.select(F.col(key).alias("k"), F.col(text).alias("t")).join(F.broadcast(chosen), F.col("k") == F.col("lk"))
+    joined = joined.groupBy("k").agg(F.max("t").alias("t"), F.max("y").cast("double").alias("y")).select("t", "y")  # a document counts once
 
     def featured(batches):
         for part, texts in common.slices(batches, "t"):
@@ -86,7 +88,7 @@ def fit(docs: DataFrame, labels: DataFrame, key: str, text: str, label: str) ->
             offsets = pa.array(np.arange(len(texts) + 1, dtype=np.int32) * N_FEATURES)
             yield pa.RecordBatch.from_arrays([part.column(1), pa.ListArray.from_arrays(offsets, flat)], names=["y", "x"])
 
-    rows = joined.mapInArrow(featured, "y double, x array<float>").limit(2 * SAMPLE).toArrow()  # repeated documents stay bounded too
+    rows = joined.mapInArrow(featured, "y double, x array<float>").toArrow()  # a row a labelled key, SAMPLE at most
     x = rows["x"].combine_chunks().flatten().to_numpy() if rows.num_rows else np.zeros(0)
     return fit_logistic(x.reshape(-1, N_FEATURES).astype(np.float64), rows["y"].to_numpy().astype(np.float64))
 
@@ -101,7 +103,9 @@ def evidence(docs: DataFrame, classifier: Classifier, text: str, host: Column, p
             kept = [part.column(i) for i in (0, 1, *range(3, 3 + len(carry)))]
             yield pa.RecordBatch.from_arrays([*kept, pa.array(classifier.logits(texts))], names=["host", "path", *names, "logit"])
 
-    return picked.mapInArrow(scored, "host string, path string, " + "".join(f"{n} {docs.schema[c].dataType.simpleString()}, " for c, n in zip(carry, names)) + "logit double")
+    text_type, number = StringType(), DoubleType()
+    form = [StructField("host", text_type), StructField("path", text_type), *[StructField(n, docs.schema[c].dataType) for c, n in zip(carry, names)], StructField("logit", number)]
+    return picked.mapInArrow(scored, StructType(form))
 
 
 def _kappa(groups: float, total: float, squares: float, between: float, rate: float) -> float:
@@ -159,8 +163,12 @@ def classify(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str
 
 
 def keep_documents(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text", label: str = "quality", host: Column | None = None, path: Column | None = None) -> DataFrame:
-    """The rows of ``docs`` that the classifier keeps, all their columns unchanged. Evidence is taken once for the site
-    sums and again in the filtering pass, so that texts are never shuffled."""
+    """The rows of ``docs`` that the classifier keeps, all their columns unchanged, whatever their names and types.
+
+    Evidence is taken once for the site sums and again in the filtering pass, so that texts of the corpus are never
+    shuffled. Null and empty texts are judged as empty ones; null hosts and paths as one site; an even score is kept;
+    repeated rows are judged alike; without labels every row stays; an empty table gives no rows.
+    """
     host, path = _site(docs, host, path)
     model = fit(docs, labels, key, text, label)
     priors = site_priors(evidence(docs, model, text, host, path, ()))
