@@ -5,7 +5,9 @@ propose classes; the connected components of the proposals are the groups within
 class sent to its group once, or block by block in large groups. Inside a pair of blocks, arrays are compared: sizes
 first, then MinHash values step by step, dropping a pair as soon as the posterior probability that its similarity
 reaches the threshold falls below the tolerance; what is left is verified exactly. A task returns a count of links
-and a spanning forest, never the pairs, so that n near copies cost n rows although all their n² links are counted.
+and a spanning forest, never the pairs, so that results have n rows although all n² links are counted. The comparisons
+remain: a component of m classes is cut into about m / 2048 blocks, each class is sent once to every block, so that
+m² / 2048 rows of signatures and shingles are shuffled for it.
 """
 
 from __future__ import annotations
@@ -228,15 +230,17 @@ def link_documents(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
 def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """``docs`` without the documents that link to one with a smaller key: one of each group stays, the least key.
     Rows without a key stay; of repeated rows with one key that has links, one stays."""
-    linked = common.durable(link_documents(docs, key, text).where("n_links > 0").select(F.col(key).alias("lk"), "class_id"))
-    gone = linked.where("lk <> class_id").select("lk").distinct()
-    again = linked.where("lk = class_id").groupBy("lk").count().where("count > 1").select(F.col("lk").alias("ak"))
-    left = docs.join(common.sized(common.durable(gone), most=common.BROADCAST_NARROW_ROWS), docs[key].cast("long") == F.col("lk"), "left_anti")
+    lk = common.fresh_name(docs, "lk")
+    linked = common.durable(link_documents(docs.select(key, text), key, text).where("n_links > 0").select(F.col(key).alias(lk), "class_id"))
+    gone = linked.where(F.col(lk) != F.col("class_id")).select(lk).distinct()
+    again = linked.where(F.col(lk) == F.col("class_id")).groupBy(lk).agg(F.count("*").alias("times")).where("times > 1").select(lk)
+    same = F.col(key).cast("long") == F.col(lk)
+    left = docs.join(common.sized(common.durable(gone), most=common.BROADCAST_NARROW_ROWS), same, "left_anti")
     repeated = common.durable(again)
     if repeated.isEmpty():
         return left
-    once = left.join(common.sized(repeated), left[key].cast("long") == F.col("ak"), "left_semi").dropDuplicates([key])
-    return left.join(common.sized(repeated), left[key].cast("long") == F.col("ak"), "left_anti").unionByName(once)
+    once = left.join(common.sized(repeated), same, "left_semi").dropDuplicates([key])
+    return left.join(common.sized(repeated), same, "left_anti").unionByName(once)
 
 
 #: DuckDB SQL for link_documents over documents: every pair that shares a shingle, then reachability.

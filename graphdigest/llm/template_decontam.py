@@ -157,9 +157,14 @@ def _clashes(named: DataFrame, bench: DataFrame, filled: DataFrame) -> DataFrame
 
 
 def drop_leaks(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """``docs`` without the documents into which an item leaks; all columns unchanged. Rows without a key stay."""
-    gone = common.durable(find_leaks(docs, benchmark, key, text).where(F.col(key).isNotNull()).select(F.col(key).alias("gk")).distinct())
-    return docs.join(common.sized(gone), docs[key] == F.col("gk"), "left_anti")
+    """``docs`` without the documents into which an item leaks; all columns unchanged, whatever their names.
+
+    Rows without a key and null or empty texts stay; rows that share a key go together; an empty table, or an empty
+    benchmark, loses nothing.
+    """
+    gk = common.fresh_name(docs, "gk")
+    gone = common.durable(find_leaks(docs, benchmark, key, text).where(F.col(key).isNotNull()).select(F.col(key).alias(gk)).distinct())
+    return docs.join(common.sized(gone), F.col(key) == F.col(gk), "left_anti")
 
 
 def _oracle_template(x: str) -> str:
