@@ -149,7 +149,7 @@ def test_quotes_are_linked(spark):
     assert (by[1, 10]["parent_turn"], by[1, 10]["link"], by[1, 10]["n_linked"]) == (9, "previous", 0)
     assert (by[2, 3]["parent_turn"], by[2, 3]["link"]) == (None, None)
     assert by[2, None]["position"] is None and by[None, 1]["parent_turn"] is None
-    assert [by[1, t]["position"] for t in (0, 1, 5, 7, 9, 10)] == [0, 1, 2, 3, 4, 5]
+    assert [(by[1, t]["branch"], by[1, t]["position"]) for t in (0, 1, 5, 7, 9, 10)] == [(0, 0), (0, 1), (0, 2), (7, 1), (7, 2), (7, 3)]
     assert quote_linking.reply_conversations(df.limit(0)).count() == 0
 
 
@@ -165,6 +165,27 @@ def test_partial_and_wrapped_quotes_are_linked(spark):
     assert got[6] == (5, "previous", 0)
 
 
+def test_reply_trees_are_brute_force(spark):
+    rows, want = [], {}
+    for thread in range(4):
+        turns = sorted(RNG.sample(range(6000), 500))
+        parent = {t: None if i == 0 else turns[i - 1] if thread == 0 or RNG.random() < 0.5 else RNG.choice(turns[:i]) for i, t in enumerate(turns)}
+        for i, t in enumerate(turns):
+            before = turns[i - 1] if i else None
+            rows.append((thread, t, before, i, None if parent[t] == before and RNG.random() < 0.5 else parent[t]))
+            up = want.get((thread, parent[t]))
+            want[thread, t] = (t if up is None or parent[t] != before else up[0], 0 if up is None else up[1] + 1)
+    df = spark.createDataFrame(rows, "thread long, turn long, previous long, position long, quoted long")
+    assert {(r["thread"], r["turn"]): (r["branch"], r["position"]) for r in quote_linking.reply_tree(df).collect()} == want
+
+
+def test_a_line_said_often_is_met_once(spark):
+    rows = [(t, "user", "ok" if t % 2 else f"> ok\nanswer {t}") for t in range(3000)]
+    df = spark.createDataFrame([(1, *r) for r in rows], "conv_id long, turn long, role string, text string")
+    links = quote_linking.quote_links(df.select(F.col("conv_id").alias("thread"), "turn", "text"))
+    assert sorted((r["turn"], r["source_turn"]) for r in links.collect()) == [(t, t - 1) for t in range(2, 3000, 2)]
+
+
 def test_long_threads_are_numbered_by_bucket(spark):
     turns = sorted(RNG.sample(range(9000), 3000))
     df = spark.createDataFrame([(1, t) for t in turns + turns[:5]], "thread long, turn long")

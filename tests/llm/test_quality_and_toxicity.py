@@ -10,6 +10,8 @@ from graphdigest.llm import bayes_quality, common, mcd_rules, mil_toxicity
 from graphdigest.llm.text_stats import base_stats
 from tests.conftest import SMALL
 
+MIDDLE = "/root/testdata/sf0.01"
+
 RNG = random.Random(9)
 WORDS = [f"{a}{b}" for a in "bdfgklmn" for b in ("ara", "eno", "ilu", "oti")]
 
@@ -48,19 +50,23 @@ def corpus(spark):
 
 
 def plain_mcd(x):
-    """The same steps over one group in numpy, exact order statistics in place of bins."""
+    """The same steps over one group in numpy, exact order statistics in place of bins: rows, centre and scatter."""
     m = np.median(x, axis=0)
     s = (np.quantile(x, 0.75, axis=0) - np.quantile(x, 0.25, axis=0)) / 1.349
-    w = np.diag(1 / (s**2 + np.square(mcd_rules.FLOOR)))
+    floor = np.diag(np.square(mcd_rules.FLOOR))
+    w = np.linalg.inv(np.diag(s**2) + floor)
     dist = lambda: np.einsum("ij,jk,ik->i", x - m, w, x - m)
     for _ in range(mcd_rules.STEPS):
         near = np.argsort(dist())[: int(np.ceil(mcd_rules.SHARE * len(x)))]
         m = x[near].mean(axis=0)
-        w = np.linalg.inv(mcd_rules.consistency(mcd_rules.SHARE) * np.cov(x[near].T, bias=True) + np.diag(np.square(mcd_rules.FLOOR)))
+        w = np.linalg.inv(mcd_rules.consistency(min(0.999, len(near) / len(x))) * np.cov(x[near].T, bias=True) + floor)
     near = dist() <= mcd_rules.chi2_quantile(0.975, 5)
-    m = x[near].mean(axis=0)
-    w = np.linalg.inv(mcd_rules.consistency(0.975) * np.cov(x[near].T, bias=True) + np.diag(np.square(mcd_rules.FLOOR)))
-    return dist()
+    return near.sum(), x[near].mean(axis=0), mcd_rules.consistency(0.975) * np.cov(x[near].T, bias=True)
+
+
+def shrunk(own, parent):
+    n, prior = own[0], mcd_rules.PRIOR
+    return (n, *((n * a + prior * b) / (n + prior) for a, b in zip(own[1:], parent[1:])))
 
 
 def test_quality_rules(spark):
@@ -73,10 +79,17 @@ def test_quality_rules(spark):
     for i in (2000, 2001, 2002, 2003):
         assert by[i]["base_failed"] and not by[i]["kept"]
     assert by[None]["kept"]
-    stats = mcd_rules.text_statistics(docs).where("source = 's0' AND NOT base_failed").select("k", *[f"x{i}" for i in range(5)]).toPandas()
-    want = plain_mcd(stats[[f"x{i}" for i in range(5)]].to_numpy())
-    mine = np.array([by[k]["distance2"] for k in stats["k"]])
-    assert np.corrcoef(want, mine)[0, 1] > 0.999 and ((want > 30.86) == (mine > 30.86)).all()
+    stats = mcd_rules.text_statistics(docs).where("NOT base_failed").select("k", "source", *[f"x{i}" for i in range(5)]).toPandas()
+    whole = stats[[f"x{i}" for i in range(5)]].to_numpy()
+    top = plain_mcd(whole)
+    english = shrunk(top, top)  # one language only
+    for source, rows in stats.groupby("source"):
+        x = rows[[f"x{i}" for i in range(5)]].to_numpy()
+        _, m, scatter = shrunk(plain_mcd(x), english)
+        w = np.linalg.inv(scatter + np.diag(np.square(mcd_rules.FLOOR)))
+        want = np.einsum("ij,jk,ik->i", x - m, w, x - m)
+        mine = np.array([by[None if np.isnan(k) else k]["distance2"] for k in rows["k"]])
+        assert np.corrcoef(want, mine)[0, 1] > 0.999 and ((want > 30.86) == (mine > 30.86)).all(), source
     assert mcd_rules.quality_rules(docs.limit(0)).count() == 0
     kept = mcd_rules.keep_documents(docs)
     assert kept.columns == docs.columns and kept.count() == sum(r["kept"] for r in got)
@@ -111,11 +124,79 @@ def test_toxicity_learns_sentences(spark):
 
 def test_noisy_or_gradient_is_right():
     docs = [(1, 4, [[0], [1, 2]]), (0, 6, [[2]]), (1, 2, [[0, 1]]), (0, 3, [])]
-    w, b = mil_toxicity.fit_noisy_or(docs, 3)
+    bags = mil_toxicity.Bags.of(docs)
+    at, b = np.array([0.7, 0.2, 1.1]), -2.0
+    loss, grad = mil_toxicity.loss_and_gradient(bags, at, b)
+    for i in range(4):
+        step = np.eye(4)[i] * 1e-6
+        up, down = (mil_toxicity.loss_and_gradient(bags, at + sign * step[:3], b + sign * step[3])[0] for sign in (1, -1))
+        assert grad[i] == pytest.approx((up - down) / 2e-6, rel=1e-4, abs=1e-7)
+    w, b = mil_toxicity.fit_noisy_or(bags, 3)
     score = lambda d: 1 - np.prod([1 - 1 / (1 + np.exp(-(b + sum(w[f] for f in s)))) for s in d[2]] + [1 - 1 / (1 + np.exp(-b))] * (d[1] - len(d[2])))
     assert all((score(d) > 0.5) == (d[0] == 1) for d in docs)
 
 
+def test_scores_are_a_plain_noisy_or(spark):
+    weights = {"bad": 3.0, "wors-": 1.5, "worst": 2.0}
+    model = mil_toxicity.SentenceModel(weights, -3.0)
+    texts = [None, "", "Fine words.", "A bad day. The worst, worst one! And so on", "bad bad bad", "x\n\n..", "bad. " * 300]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r for r in mil_toxicity.score_documents(docs, model).collect()}
+    for i, text in enumerate(texts):
+        clean = 1.0
+        for sentence in (text or "").replace("!", ".").replace("\n", ".").split("."):
+            words = set(sentence.split())
+            if words:
+                z = -3.0 + sum(weights.get(f, 0.0) for w in words for f in [w.strip(",").lower(), *(w.strip(",").lower()[:n] + "-" for n in (4, 5, 6, 7, 8) if len(w.strip(",")) > n)])
+                clean *= 1 - 1 / (1 + np.exp(-z))
+        assert got[i]["score"] == pytest.approx(1 - clean, abs=1e-12), text
+        assert got[i]["predicted"] == int(1 - clean >= 0.5)
+
+
+def test_posterior_is_brute_force(spark):
+    rows = [(RNG.choice(["a", "b", "c", "d"]), RNG.choice(["x", "y"]), RNG.uniform(-6, 6), i) for i in range(300)] + [("e", "x", -5.0, 300), ("e", "x", -5.0, 301), ("", "", 0.0, 302)]
+    scored = spark.createDataFrame(rows, "host string, path string, logit double, c_0 long")
+    got = {r["c_0"]: r for r in bayes_quality.posterior(scored, *bayes_quality.site_priors(scored)).collect()}
+    p = [1 / (1 + np.exp(-z)) for _, _, z, _ in rows]
+    hosts = {h: [x for x, r in zip(p, rows) if r[0] == h] for h in {r[0] for r in rows}}
+    paths = {k: [x for x, r in zip(p, rows) if r[:2] == k] for k in {r[:2] for r in rows}}
+    n, rate = len(p), sum(p) / len(p)
+    within = rate * (1 - rate)
+
+    def kappa(between, freedom, spread):
+        tau = (between - freedom * within) / spread
+        return min(max(within / tau - 1 if tau > 0 else 1e6, 1.0), 1e6)
+
+    host_kappa = kappa(sum(len(v) * (np.mean(v) - rate) ** 2 for v in hosts.values()), len(hosts) - 1, n - sum(len(v) ** 2 for v in hosts.values()) / n)
+    path_kappa = kappa(sum(len(v) * (np.mean(v) - np.mean(hosts[h])) ** 2 for (h, _), v in paths.items()), len(paths) - len(hosts), n - sum(len(v) ** 2 / len(hosts[h]) for (h, _), v in paths.items()))
+    for host, path, z, i in rows:
+        of_host = (host_kappa * rate + sum(hosts[host])) / (host_kappa + len(hosts[host]))
+        of_path = (path_kappa * of_host + sum(paths[host, path])) / (path_kappa + len(paths[host, path]))
+        odds = z - np.log(rate / (1 - rate)) + np.log(of_path / (1 - of_path))
+        assert got[i]["host_rate"] == pytest.approx(of_host) and got[i]["path_rate"] == pytest.approx(of_path)
+        assert got[i]["score"] == pytest.approx(1 / (1 + np.exp(-odds))) and got[i]["kept"] == (odds >= 0)
+
+
+def test_quality_holds_out(spark):
+    docs, labels = (common.table(spark, MIDDLE, t) for t in ("documents", "labels"))
+    learned = labels.where(~mil_toxicity.held_out(F.col("doc_id")))
+    got = bayes_quality.classify(docs, learned).join(labels.where(mil_toxicity.held_out(F.col("doc_id"))), "doc_id").toPandas()
+    assert len(got) > 50 and (got["kept"] == (got["quality"] == 1)).mean() > 0.97
+
+
+def test_stages_take_columns_of_any_name(spark):
+    from graphdigest.llm import bayes_join, template_decontam
+
+    text = " ".join(prose(60) for _ in range(2))
+    rows = [(1, text, "en", "s", 9, (1, 2)), (2, text, "en", "s", 9, (3, 4)), (3, None, None, None, None, None)]
+    extra = ("gk", "lk", "ak", "k", "c_0", "m", "w", "h", "q", "class_id", "gid", "logit")
+    docs = spark.createDataFrame([(*r, *[7] * len(extra)) for r in rows], "doc_id long, text string, lang string, source string, n_chars long, odd struct<`a b`:int,`c-d`:int>, " + ", ".join(f"{c} int" for c in extra))
+    bench = spark.createDataFrame([(1, prose(30))], "item_id long, text string")
+    labels = spark.createDataFrame([(1, 1)], "doc_id long, quality int")
+    for out, kept in ((bayes_quality.keep_documents(docs, labels), {1, 2, 3}), (mcd_rules.keep_documents(docs), {1, 2}), (bayes_join.keep_one(docs), {1, 3}), (template_decontam.drop_leaks(docs, bench), {1, 2, 3})):
+        assert out.schema.names == docs.schema.names and {r["doc_id"] for r in out.collect()} == kept
+
+
 def test_quality_classifier(spark):
     docs = common.table(spark, SMALL, "documents").withColumn("host", F.lit(1)).withColumn("logit", F.lit(2))
     labels = common.table(spark, SMALL, "labels")

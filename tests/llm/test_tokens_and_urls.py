@@ -2,7 +2,10 @@
 
 import hashlib
 import random
+import re
 import struct
+import time
+from collections import Counter
 
 from graphdigest import _tokenizer_assets
 import pytest
@@ -84,3 +87,31 @@ def test_index_changes_no_verdict(spark):
     for u in urls:
         few(u)
     assert few.tried < every.tried
+
+
+def test_long_unbroken_texts_are_counted_in_time():
+    library = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    count = token_counts.Counter(_tokenizer_assets.path("byte_bpe_50k.json"))
+    rng = random.Random(4)
+    letters = lambda n, kinds: "".join(rng.choices(kinds, k=n))
+    for text in (letters(20_000, "abcdefghijklmnopqrstuvwxyz"), "a" * 30_001, "ab" * 9_000 + "a", letters(9_000, "aab"), letters(5_000, "é中ßa"), "x " + letters(4_000, "et") + " y"):
+        assert count([text]) == [len(library.encode(text, add_special_tokens=False).ids)]
+    text, began = letters(1 << 20, "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ"), time.time()
+    assert count([text]) == [len(library.encode(text, add_special_tokens=False).ids)] and time.time() - began < 30
+
+
+def test_many_rules_try_few():
+    rng = random.Random(8)
+    names = ["".join(rng.choices("bcdfgklmnprst", k=6)) for _ in range(6000)]
+    rules = [url_filter.site_rule("block", f"{a}.example/{b}/") for a, b in zip(names[:3000], names[3000:])] + [url_filter.pattern_rule("block", n, rf"/{n}/\d+", (n,)) for n in names[:3000]] + list(url_filter.PATTERN_RULES)
+    assert all(r.tokens for r in rules)
+    urls = [f"https://w.{rng.choice(names)}.example/{rng.choice(names)}/{rng.choice(names)}/{i}" for i in range(3000)] + ["http://10.0.0.1/x", "http://a.b/x.zip", "http://a.b/login", "http://a.b/exe.zipper", None, "10.0.0.1"]
+    counts = Counter(t for u in urls for t in set(url_filter.TOKEN.findall((u or "").lower())))
+    judge = url_filter.Judge(rules, url_filter.build_index(rules, counts))
+    got = [judge(u)[4] for u in urls]
+    assert judge.tried < 0.002 * len(rules) * len(urls)
+    for u, verdict in list(zip(urls, got))[-306:]:
+        host, path = url_filter.host_and_path(u)
+        fits = [r for r in rules if re.search(r.pattern, f"{host}\n{path}" if r.site else (u or "").lower())]
+        assert verdict == ("block" if fits else "allow"), u
+    assert got[-6:] == ["block", "block", "block", "allow", "allow", "allow"]
