@@ -10,15 +10,17 @@ from pyspark.sql import functions as F
 from graphdigest.plans.diversify import pick_diverse
 from graphdigest.plans.lattice import Digest, mine_digests
 from graphdigest.plans.summarize import score
-from graphdigest.sources.graphs import KG, load, vid
+from graphdigest.sources.graphs import KG, TURNS, load, vid
 
 
 def tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(vid, type, token) of the words in parts' names and types, nations, regions, customers' segments, benchmark
-    items and documents."""
+    items, documents and turns of conversations."""
     parts = []
-    for name, kind, key, column in (("part", "Part", "p_partkey", "p_name"), ("part", "Part", "p_partkey", "p_type"), ("nation", "Nation", "n_nationkey", "n_name"), ("region", "Region", "r_regionkey", "r_name"), ("customer", "Customer", "c_custkey", "c_mktsegment"), ("benchmark", "BenchItem", "item_id", "text"), ("documents", "Document", "doc_id", "text")):
+    for name, kind, key, column in (("part", "Part", "p_partkey", "p_name"), ("part", "Part", "p_partkey", "p_type"), ("nation", "Nation", "n_nationkey", "n_name"), ("region", "Region", "r_regionkey", "r_name"), ("customer", "Customer", "c_custkey", "c_mktsegment"), ("benchmark", "BenchItem", "item_id", "text"), ("documents", "Document", "doc_id", "text"), ("conversations", "Turn", "key", "text")):
         rows = load(spark, sf_dir, name)
+        if name == "conversations":
+            rows = rows.withColumn("key", F.col("conv_id") * TURNS + F.col("turn"))
         words = F.explode(F.array_distinct(F.split(F.lower(F.col(column)), r"[^\p{L}\p{N}]+")))
         parts.append(rows.select(vid(kind, F.col(key)).alias("vid"), F.lit(kind).alias("type"), words.alias("token")))
     out = parts[0]
@@ -45,7 +47,7 @@ def suggest(kg: KG, entities: DataFrame, k: int, d: int = 1, b_p: int = 6, alpha
     if not mined.digests:
         return []
     chosen = pick_diverse(score(mined, alpha), k)
-    held = mined.base_nodes().where(F.col("pid").isin(chosen)).join(entities.select(F.col("vid").alias("w")).distinct(), F.col("vid") == F.col("w")).join(kg.vertices.select(F.col("vid").alias("x"), "label"), F.col("vid") == F.col("x"))
+    held = mined.covered().where(F.col("pid").isin(chosen)).join(entities.select(F.col("vid").alias("w")).distinct(), F.col("vid") == F.col("w")).join(kg.vertices.select(F.col("vid").alias("x"), "label"), F.col("vid") == F.col("x"))
     types: dict[int, set[str]] = {}
     for r in held.select("pid", "label").distinct().collect():
         types.setdefault(r["pid"], set()).add(r["label"])

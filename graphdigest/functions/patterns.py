@@ -4,9 +4,7 @@ so these functions are plain Python; everything that touches the graph is a Data
 from __future__ import annotations
 
 import re
-from collections.abc import Iterable
 from dataclasses import dataclass
-from itertools import permutations, product
 
 SEMANTICS = ("independent", "sequential", "coupled", "fixpoint")
 
@@ -65,31 +63,50 @@ def pattern(text: str) -> Pattern:
     return out
 
 
-def _colours(p: Pattern) -> list:
-    """Refined colours: label, then the multiset of coloured neighbours, until classes stay."""
-    colour = list(p.nodes)
-    for turn in range(len(p.nodes)):
-        key = [(colour[u], tuple(sorted((e, colour[b]) for a, e, b in p.edges if a == u)), tuple(sorted((e, colour[a]) for a, e, b in p.edges if b == u))) for u in range(len(p.nodes))]
-        rank = {k: i for i, k in enumerate(sorted(set(key)))}
-        nxt = [f"{rank[k]:03d}" for k in key]
-        if len(set(nxt)) == len(set(colour)) and turn > 0:
-            break
-        colour = nxt
-    return colour
+def _refined(p: Pattern, colour: list) -> list[int]:
+    """Ranks of the coarsest colours that are finer than the given ones and tell neighbourhoods apart."""
+    kinds = 0
+    while True:
+        key = [(colour[u], sorted((e, colour[b]) for a, e, b in p.edges if a == u), sorted((e, colour[a]) for a, e, b in p.edges if b == u)) for u in range(len(p.nodes))]
+        order = sorted(range(len(p.nodes)), key=lambda u: key[u])
+        rank, at = [0] * len(p.nodes), 0
+        for i, u in enumerate(order):
+            at += i > 0 and key[u] != key[order[i - 1]]
+            rank[u] = at
+        if at + 1 == kinds:
+            return rank
+        colour, kinds = rank, at + 1
+
+
+def _swappable(p: Pattern, u: int, v: int) -> bool:
+    """Exchanging two nodes leaves the pattern as it is."""
+    turn = {u: v, v: u}
+    return p.nodes[u] == p.nodes[v] and {(turn.get(a, a), e, turn.get(b, b)) for a, e, b in p.edges} == set(p.edges)
+
+
+def canonical_order(p: Pattern) -> tuple[Pattern, tuple[int, ...]]:
+    """The same pattern for all numberings of its nodes, and the new number of each node. Nodes that refinement leaves
+    alike are told apart one after the other; of nodes that can be exchanged only one is tried."""
+    best = None
+    todo = [_refined(p, list(p.nodes))]
+    while todo:
+        rank = todo.pop()
+        open_ = [c for c in sorted(set(rank)) if rank.count(c) > 1]
+        if not open_:
+            order = sorted(range(len(rank)), key=rank.__getitem__)
+            now = (tuple(p.nodes[u] for u in order), tuple(sorted((rank[a], e, rank[b]) for a, e, b in p.edges)), tuple(rank))
+            best = now if best is None or now[:2] < best[:2] else best
+            continue
+        tried: list[int] = []
+        for u in (u for u, c in enumerate(rank) if c == open_[0]):
+            if not any(_swappable(p, u, v) for v in tried):
+                tried.append(u)
+                todo.append(_refined(p, [(c, c == open_[0] and w != u) for w, c in enumerate(rank)]))
+    return Pattern(*best[:2]), best[2]
 
 
 def canonical(p: Pattern) -> Pattern:
-    """The same pattern for all numberings of its nodes: the least one among orders that keep refined colours sorted."""
-    colour = _colours(p)
-    classes = [[u for u in range(len(p.nodes)) if colour[u] == c] for c in sorted(set(colour))]
-    best = None
-    for parts in product(*map(permutations, classes)):
-        place = {u: i for i, u in enumerate(u for part in parts for u in part)}
-        order = sorted(place, key=place.get)
-        now = (tuple(p.nodes[u] for u in order), tuple(sorted((place[a], e, place[b]) for a, e, b in p.edges)))
-        if best is None or now < best:
-            best = now
-    return Pattern(*best)
+    return canonical_order(p)[0]
 
 
 def canonical_code(p: Pattern) -> str:
@@ -180,7 +197,3 @@ def covered_edges(digest: Pattern, query: Pattern, d: int, semantics: str = "ind
         return set()
     return {(x, e, y) for a, e, b in digest.edges for x, f, y in query.edges if e == f and (a, x) in rel and (b, y) in rel}
 
-
-def unions(patterns: Iterable[Pattern]) -> list[Pattern]:
-    """Different patterns by canonical code, in that order."""
-    return [p for _, p in sorted({canonical_code(p): p for p in patterns}.items())]

@@ -13,16 +13,21 @@ def labelled_edges(kg: KG) -> DataFrame:
     """src_label, elabel, dst_label, src, dst."""
     a = kg.vertices.select(F.col("vid").alias("va"), F.col("label").alias("src_label"))
     b = kg.vertices.select(F.col("vid").alias("vb"), F.col("label").alias("dst_label"))
-    return kg.edges.join(a, F.col("src") == F.col("va")).join(b, F.col("dst") == F.col("vb")).select("src_label", "elabel", "dst_label", "src", "dst")
+    own = ["n"] if kg.weighted else []
+    return kg.edges.join(a, F.col("src") == F.col("va")).join(b, F.col("dst") == F.col("vb")).select("src_label", "elabel", "dst_label", "src", "dst", *own)
 
 
 def signature(kg: KG) -> DataFrame:
     """The inferred schema: how many edges join two labels."""
-    return labelled_edges(kg).groupBy("src_label", "elabel", "dst_label").agg(F.count("*").alias("n"))
+    return labelled_edges(kg).groupBy("src_label", "elabel", "dst_label").agg(_many(kg).alias("n"))
+
+
+def _many(kg: KG):
+    return F.sum("n") if kg.weighted else F.count("*")
 
 
 def label_counts(kg: KG) -> DataFrame:
-    return kg.vertices.groupBy("label").agg(F.count("*").alias("n"))
+    return kg.vertices.groupBy("label").agg(_many(kg).alias("n"))
 
 
 def degrees(kg: KG) -> DataFrame:

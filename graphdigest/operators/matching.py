@@ -10,12 +10,13 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphdigest.functions.patterns import SEMANTICS, Pattern
-from graphdigest.plans.lineage import durable
+from graphdigest.plans.lineage import durable, sized
 from graphdigest.sources.graphs import KG
 
 
@@ -41,21 +42,26 @@ def label_match(kg: KG, ps: PatternSet, label_map: DataFrame | None = None) -> D
     """(pid, u, vid): vertices with the node's label, or with one that label_map(label, accepted) accepts for it."""
     nodes = ps.nodes
     if label_map is not None:
-        nodes = nodes.join(F.broadcast(label_map), "label").select("pid", "u", F.col("accepted").alias("label")).distinct()
+        nodes = nodes.join(sized(label_map), "label").select("pid", "u", F.col("accepted").alias("label")).distinct()
     return kg.vertices.join(F.broadcast(nodes), "label").select("pid", "u", "vid")
 
 
-def _refine(kg: KG, ps: PatternSet, rel: DataFrame, forward: bool, asked: DataFrame | None = None, edges: DataFrame | None = None) -> DataFrame:
+def _refine(kg: KG, ps: PatternSet, rel: DataFrame, forward: bool, asked: DataFrame | None = None, edges: DataFrame | None = None, workers=None) -> DataFrame:
     """Rows of rel whose pattern edges on one side (outgoing if forward) all have a counterpart ending in rel. Only rows
-    in ``asked`` are tested, if given; ``edges`` (pid, src, elabel, dst) are the graph of each pattern, if given."""
+    in ``asked`` are tested, if given; ``edges`` (pid, src, elabel, dst) are the graph of each pattern, if given; ``workers`` deal the join."""
     mine, other, near, far = ("su", "du", "src", "dst") if forward else ("du", "su", "dst", "src")
     pe = ps.edges.select(F.col("pid").alias("p"), "eid", "elabel", F.col(mine).alias("mine"), F.col(other).alias("other"))
     ends = rel.join(F.broadcast(pe), (F.col("pid") == F.col("p")) & (F.col("u") == F.col("other"))).select("pid", "mine", F.expr("shiftleft(1L, eid)").alias("bit"), "elabel", F.col("vid").alias("end"))
-    labels = [r[0] for r in ps.edges.select("elabel").distinct().collect()]  # as many as the patterns' labels
+    labels = sorted({e for p in ps.patterns.values() for _, e, _ in p.edges})
     own = [F.col("pid").alias("g")] if edges is not None else []
     graph = (kg.edges if edges is None else edges).where(F.col("elabel").isin(labels)).select(*own, F.col("elabel").alias("el"), F.col(near).alias("at"), F.col(far).alias("to"))
     there = (F.col("end") == F.col("to")) & (F.col("elabel") == F.col("el"))
-    reached = ends.join(graph, there & (F.col("pid") == F.col("g")) if own else there).groupBy("pid", "mine", "at").agg(F.bit_or("bit").alias("have"))
+    if workers is not None:
+        ends, graph, same = workers(ends, graph)
+        met = workers.counted(ends.join(graph, reduce(lambda a, b: a & b, same, there)))
+    else:
+        met = ends.join(graph, there & (F.col("pid") == F.col("g")) if own else there)
+    reached = met.groupBy("pid", "mine", "at").agg(F.bit_or("bit").alias("have"))
     need = ps.edges.groupBy("pid", F.col(mine).alias("u")).agg(F.bit_or(F.expr("shiftleft(1L, eid)")).alias("need"))
     asked = (rel if asked is None else asked).join(F.broadcast(need.withColumnsRenamed({"pid": "p", "u": "n"})), (F.col("pid") == F.col("p")) & (F.col("u") == F.col("n")), "left").select("pid", "u", "vid", "need")
     have = reached.withColumnsRenamed({"pid": "p", "mine": "n"})
@@ -133,9 +139,9 @@ def base_edges(kg: KG, ps: PatternSet, matches: DataFrame) -> DataFrame:
     """(pid, src, elabel, dst): graph edges that a pattern edge stands for, between members of its ends."""
     pe = F.broadcast(ps.edges.select(F.col("pid").alias("p"), "su", F.col("elabel").alias("el"), "du"))
     tails = matches.join(pe, (F.col("pid") == F.col("p")) & (F.col("u") == F.col("su"))).select("pid", "el", "du", F.col("vid").alias("tail"))
-    spanned = tails.join(kg.edges, (F.col("tail") == F.col("src")) & (F.col("el") == F.col("elabel"))).select("pid", "du", "src", "elabel", "dst")
-    heads = matches.select(F.col("pid").alias("p"), F.col("u").alias("n"), F.col("vid").alias("head"))
-    return spanned.join(heads, (F.col("pid") == F.col("p")) & (F.col("du") == F.col("n")) & (F.col("dst") == F.col("head")), "left_semi").select("pid", "src", "elabel", "dst").distinct()
+    spanned = tails.join(kg.edges.select("src", "elabel", "dst"), (F.col("tail") == F.col("src")) & (F.col("el") == F.col("elabel"))).select("pid", "du", "src", "elabel", "dst")
+    heads = matches.select(F.col("pid").alias("p"), F.col("u").alias("hn"), F.col("vid").alias("head"))
+    return spanned.join(heads, (F.col("pid") == F.col("p")) & (F.col("du") == F.col("hn")) & (F.col("dst") == F.col("head")), "left_semi").select("pid", "src", "elabel", "dst").distinct()
 
 
 def base_graph(kg: KG, ps: PatternSet, matches: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -145,8 +151,13 @@ def base_graph(kg: KG, ps: PatternSet, matches: DataFrame) -> tuple[DataFrame, D
 def measure(kg: KG, ps: PatternSet, matches: DataFrame, b_p: int) -> DataFrame:
     """pid, n_nodes, n_edges (of the pattern), base_n, base_e, base_size, supp, info of the patterns that are digests."""
     nodes, edges = base_graph(kg, ps, matches)
-    n = nodes.groupBy("pid").agg(F.count("*").alias("base_n"))
-    e = edges.groupBy(F.col("pid").alias("p")).agg(F.count("*").alias("base_e"))
+    count = F.count("*")
+    if kg.weighted:  # a row of a graph of classes stands for n
+        nodes = nodes.join(kg.vertices.select(F.col("vid").alias("w"), "n"), F.col("vid") == F.col("w"))
+        edges = edges.join(kg.edges.select(F.col("src").alias("s1"), F.col("elabel").alias("e1"), F.col("dst").alias("d1"), "n"), (F.col("src") == F.col("s1")) & (F.col("elabel") == F.col("e1")) & (F.col("dst") == F.col("d1")))
+        count = F.sum("n")
+    n = nodes.groupBy("pid").agg(count.alias("base_n"))
+    e = edges.groupBy(F.col("pid").alias("p")).agg(count.alias("base_e"))
     ok = verify_patterns(ps, matches).where("is_digest").select(F.col("pid").alias("q"))
     shape = kg.spark.createDataFrame([(pid, len(p.nodes), len(p.edges)) for pid, p in ps.patterns.items()], "s int, n_nodes int, n_edges int")
     out = n.join(ok, F.col("pid") == F.col("q"), "left_semi").join(e, F.col("pid") == F.col("p"), "left").join(F.broadcast(shape), F.col("pid") == F.col("s"))

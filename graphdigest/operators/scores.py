@@ -9,6 +9,28 @@ from pyspark.sql import functions as F
 BUCKET = 32768
 
 
+def _covering_sets(base_nodes: DataFrame, weights: DataFrame | None) -> tuple[DataFrame, DataFrame]:
+    """(pids, w): how many vertices exactly these patterns cover; (pid, total) of each pattern."""
+    rows = base_nodes.select("pid", "vid").distinct()
+    if weights is not None:
+        rows = rows.join(weights, "vid")
+    w = F.first("w") if weights is not None else F.lit(1.0)
+    sets = rows.groupBy("vid").agg(F.sort_array(F.collect_set("pid")).alias("pids"), w.alias("w")).groupBy("pids").agg(F.sum("w").alias("w"))
+    return sets, sets.select(F.explode("pids").alias("pid"), "w").groupBy("pid").agg(F.sum("w").alias("total"))
+
+
+def new_distance(base_nodes: DataFrame, fresh: list[int], weights: DataFrame | None = None) -> DataFrame:
+    """(a, b, diff) of every pair a < b with a new pattern: each set of patterns is paired with its new ones only."""
+    sets, total = _covering_sets(base_nodes, weights)
+    new = F.array(*[F.lit(p) for p in fresh])
+    met = sets.select("w", "pids", F.explode(F.array_intersect("pids", new)).alias("x")).select("w", "x", F.explode("pids").alias("y")).where("x <> y")
+    inter = met.groupBy("x", "y").agg(F.sum("w").alias("inter"))
+    a, b = (total.select(F.col("pid").alias(p), F.col("total").alias(t)) for p, t in (("p", "tp"), ("q", "tq")))
+    pairs = a.where(F.col("p").isin(fresh)).join(b, F.col("p") != F.col("q")).where(~F.col("q").isin(fresh) | (F.col("p") < F.col("q")))
+    out = pairs.join(inter, (F.col("p") == F.col("x")) & (F.col("q") == F.col("y")), "left").withColumn("inter", F.coalesce("inter", F.lit(0.0)))
+    return out.select(F.least("p", "q").alias("a"), F.greatest("p", "q").alias("b"), (1 - F.col("inter") / (F.col("tp") + F.col("tq") - F.col("inter"))).alias("diff"))
+
+
 def digest_distance(base_nodes: DataFrame, mode: str = "exact", weights: DataFrame | None = None) -> DataFrame:
     """(a, b, inter, uni, diff) of every pair a < b of patterns: the Jaccard distance of the vertices they cover.
 
@@ -17,12 +39,7 @@ def digest_distance(base_nodes: DataFrame, mode: str = "exact", weights: DataFra
     theta: sketches, approximate. weights(vid, w) sums weights instead of counting (exact only).
     """
     if mode == "exact":
-        rows = base_nodes.select("pid", "vid").distinct()
-        if weights is not None:
-            rows = rows.join(weights, "vid")
-        w = F.first("w") if weights is not None else F.lit(1.0)
-        sets = rows.groupBy("vid").agg(F.sort_array(F.collect_set("pid")).alias("pids"), w.alias("w")).groupBy("pids").agg(F.sum("w").alias("w"))
-        total = sets.select(F.explode("pids").alias("pid"), "w").groupBy("pid").agg(F.sum("w").alias("total"))
+        sets, total = _covering_sets(base_nodes, weights)
         pairs = sets.select("w", "pids", F.posexplode("pids").alias("i", "a")).select("w", "a", F.explode(F.slice("pids", F.col("i") + 2, F.size("pids"))).alias("b"))
         inter = pairs.groupBy("a", "b").agg(F.sum("w").alias("inter"))
     elif mode == "bitmap":

@@ -3,6 +3,8 @@ one number a pair; the vertices behind the numbers stay in DataFrames."""
 
 from __future__ import annotations
 
+import bisect
+import heapq
 from collections.abc import Iterable
 from dataclasses import dataclass, field
 from itertools import combinations
@@ -29,22 +31,39 @@ class Scores:
 
 
 def _disjoint(pairs: Iterable[tuple[float, int, int]], rounds: int) -> list[int]:
-    chosen: list[int] = []
-    for _, a, b in sorted(set(pairs), key=lambda x: (-round(x[0], 12), x[1], x[2])):
-        if len(chosen) == 2 * rounds:
-            break
+    """Ends of the best pairs that share none, best first; only as many pairs are ordered as that takes."""
+    return _greedy([(-round(f, 12), a, b) for f, a, b in pairs], rounds)
+
+
+def _greedy(heap: list[tuple[float, int, int]], rounds: int) -> list[int]:
+    chosen: dict[int, None] = {}
+    heapq.heapify(heap)
+    while heap and len(chosen) < 2 * rounds:
+        _, a, b = heapq.heappop(heap)
         if a not in chosen and b not in chosen:
-            chosen += [a, b]
-    return chosen
+            chosen[a] = chosen[b] = None
+    return list(chosen)
 
 
 def _filled(scores: Scores, chosen: list[int], k: int, pool: Iterable[int]) -> list[int]:
-    """Single digests added while fewer than k are chosen, each the one that makes the quality largest."""
+    """Single digests added while fewer than k are chosen, each the one that makes the quality largest. The sums of
+    distances to the chosen are kept, so that a digest is looked at once a place."""
     rest = set(pool) - set(chosen)
+    if len(chosen) >= k or not rest:
+        return chosen
+    if not chosen:
+        first = min(rest, key=lambda p: (-round(scores.quality([p]), 12), p))
+        chosen = [first]
+        rest.remove(first)
+    far = {p: sum(scores.distance(p, c) for c in chosen) for p in rest} if len(chosen) < k else {}
     while len(chosen) < k and rest:
-        best = min(rest, key=lambda p: (-round(scores.quality([*chosen, p]), 12), p))
+        gain = lambda p: (1 - scores.alpha) * scores.info[p] + scores.alpha * far[p] / len(chosen)  # noqa: B023, E731
+        best = min(rest, key=lambda p: (-round(gain(p), 12), p))
         chosen = [*chosen, best]
         rest.remove(best)
+        if len(chosen) < k:
+            for p in rest:
+                far[p] += scores.distance(p, best)
     return chosen
 
 
@@ -78,17 +97,17 @@ class Ranked:
     def add(self, new: int) -> list[int]:
         """Take in a digest whose informativeness and distances are in ``scores``; the set chosen now."""
         mine = []
-        for old, rows in self.lists.items():
-            f = self.scores.pair(old, new)
+        for old, rows in self.lists.items():  # rows: value (negative, so that the best is least) and partner
+            f = -round(self.scores.pair(old, new), 12)
             mine.append((f, old))
-            rows.append((f, new))
-            rows.sort(key=lambda x: (-round(x[0], 12), x[1]))
-            del rows[self.l_p :]
-        mine.sort(key=lambda x: (-round(x[0], 12), x[1]))
+            if len(rows) < self.l_p or (f, new) < rows[-1]:
+                bisect.insort(rows, (f, new))
+                del rows[self.l_p :]
+        mine.sort()
         self.lists[new] = mine[: self.l_p]
         self.peak_rows = max(self.peak_rows, sum(map(len, self.lists.values())))
-        pairs = [(f, min(a, b), max(a, b)) for a, rows in self.lists.items() for f, b in rows]
-        now = _filled(self.scores, _disjoint(pairs, self.k // 2), self.k, self.lists)
+        heap = [(f, a, b) if a < b else (f, b, a) for a, rows in self.lists.items() for f, b in rows]
+        now = _filled(self.scores, _greedy(heap, self.k // 2), self.k, self.lists)
         q = self.scores.quality(now)
         if not self.keep_best or len(now) > len(self.best) or q > self.quality:
             self.best, self.quality = now, q
@@ -103,13 +122,26 @@ class Swapping:
     scores: Scores
     best: list[int] = field(default_factory=list)
     quality: float = 0.0
+    far: dict[int, float] = field(default_factory=dict)  # sum of a member's distances to the others
 
     def add(self, new: int) -> list[int]:
+        s = self.scores
+        to = {p: s.distance(p, new) for p in self.best}
+        total = sum(to.values())
         if len(self.best) < self.k:
-            options = [[*self.best, new]]
+            self._replace(None, new, to, total)
         else:
-            options = [[p for p in self.best if p != out] + [new] for out in sorted(self.best)]
-        top = max(options, key=self.scores.quality)
-        if len(self.best) < self.k or self.scores.quality(top) > self.quality + 1e-12:
-            self.best, self.quality = top, self.scores.quality(top)
+            gain = {p: (1 - s.alpha) * (s.info[new] - s.info[p]) + s.alpha * (total - to[p] - self.far[p]) / max(1, self.k - 1) for p in sorted(self.best)}
+            out = max(gain, key=gain.get)
+            if gain[out] > 1e-12:
+                self._replace(out, new, to, total - to[out])
         return self.best
+
+    def _replace(self, out: int | None, new: int, to: dict[int, float], total: float) -> None:
+        if out is not None:
+            del self.far[out]
+        self.best = [p for p in self.best if p != out] + [new]
+        for p in self.far:
+            self.far[p] += to[p] - (self.scores.distance(p, out) if out is not None else 0.0)
+        self.far[new] = total
+        self.quality = self.scores.quality(self.best)

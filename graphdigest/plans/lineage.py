@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -14,13 +17,25 @@ BROADCAST_NARROW_ROWS = 400_000
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The checkpoint folder that the session names; only where none is named, as in local tests, a temporary one."""
+    """The checkpoint folder that the session names; only where none is named, as in local tests, a temporary one, which
+    goes with the process. A cluster without one is refused, as its machines share no temporary folder."""
     context = spark.sparkContext
     if context._jsc.sc().getCheckpointDir().isEmpty():
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="digest-checkpoints-"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named:
+            if not context.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that the cluster shares")
+            named = tempfile.mkdtemp(prefix="digest-checkpoints-")
+            atexit.register(shutil.rmtree, named, ignore_errors=True)
+        context.setCheckpointDir(named)
     return context._jsc.sc().getCheckpointDir().get()
 
 
+def shared_path(spark: SparkSession, kind: str) -> str:
+    """A new folder's name below the checkpoint folder, for tables and stream states that all machines read."""
+    return f"{shared_folder(spark)}/{kind}-{uuid.uuid4().hex}"
+
+
 def durable(df: DataFrame) -> DataFrame:
     """Cut the lineage with a checkpoint in the shared folder."""
     shared_folder(df.sparkSession)

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from graphdigest.apps import facts, keywords
 from graphdigest.apps.cross import search_cross
 from graphdigest.apps.workloads import generate_queries
-from graphdigest.functions.patterns import canonical_code, pattern
+from graphdigest.functions.patterns import Pattern, canonical_code, pattern
 from graphdigest.operators import embeddings as emb
 from graphdigest.operators import graphstats as gs
 from graphdigest.operators import matching, partitioning, scores
@@ -16,7 +16,7 @@ from graphdigest.plans import lattice, search, summarize
 from graphdigest.plans.frequent import mine_frequent_subgraphs
 from graphdigest.plans.parallel import bit_vectors, or_vectors, summarize_parallel
 from graphdigest.queries import sql
-from graphdigest.sources.graphs import KG, build_activity_graph, build_commerce_graph, build_content_graph
+from graphdigest.sources.graphs import KG, TURNS, build_activity_graph, build_commerce_graph, build_content_graph
 
 QUERIES, ORACLE = {}, {}
 
@@ -41,6 +41,7 @@ Q5 = pattern("(c:Customer:BUILDING)-[placed]->(o:Order:F),(o)-[contains]->(p:Par
 Q6 = pattern("(c:Customer:BUILDING)-[placed]->(o:Order:F),(o)-[contains]->(p:Part:PROMO),(o)-[filled_by]->(s:Supplier),(s)-[supplies]->(p),(c)-[bought]->(p),(c)-[buys_from]->(s),(c)-[located_in]->(n:Nation),(s)-[based_in]->(n),(o)-[contains]->(p2:Part:ECONOMY),(s)-[supplies]->(p2)")
 Q7 = pattern("(c:Customer:BUILDING)-[placed]->(o:Order:F),(o)-[contains]->(p:Part:PROMO),(o)-[filled_by]->(s:Supplier),(s)-[supplies]->(p),(c)-[bought]->(p),(c)-[buys_from]->(s),(c)-[located_in]->(n:Nation),(s)-[based_in]->(n),(o)-[contains]->(p2:Part:ECONOMY),(s)-[supplies]->(p2),(o)-[contains]->(p3:Part:SMALL),(s)-[supplies]->(p3)")
 Q8 = pattern("(c:Customer:BUILDING)-[placed]->(o:Order:F),(o)-[contains]->(p:Part:PROMO),(o)-[filled_by]->(s:Supplier),(s)-[supplies]->(p),(c)-[bought]->(p),(c)-[buys_from]->(s),(c)-[located_in]->(n:Nation),(s)-[based_in]->(n),(o)-[contains]->(p2:Part:ECONOMY),(s)-[supplies]->(p2),(o)-[contains]->(p3:Part:SMALL),(s)-[supplies]->(p3),(c)-[placed]->(o2:Order:O),(o2)-[contains]->(p)")
+Q8 = Pattern(tuple(x.split(":")[0] for x in Q8.nodes), Q8.edges)  # by type, as no customer has such orders by category
 LADDER = {"q4": Q4, "q5": Q5, "q6": Q6, "q7": Q7, "q8": Q8}
 TREE = pattern("(n:Nation)-[part_of]->(r:Region:ASIA),(c:Customer:BUILDING)-[located_in]->(n),(c)-[placed]->(o:Order:P),(o)-[contains]->(p:Part:PROMO)")
 
@@ -84,9 +85,11 @@ def kg_neighbourhood(spark, sf_dir):
     return gs.khop(kg, kg.vertices.where("uri = 'Customer/1'").select("vid"), 2, "out").join(kg.vertices, "vid").select("uri", "hops")
 
 
-@query("""WITH RECURSIVE ev AS (SELECT event_id, user_id, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) nxt FROM events)
-SELECT user_id + 1 AS members, count(*) n FROM (SELECT count(*) - 0 user_id FROM ev GROUP BY ev.user_id) GROUP BY 1
-UNION ALL SELECT 1, count(*) FROM (SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT user_id FROM events)) HAVING false""")
+@query("""WITH RECURSIVE ed AS (SELECT 'c' || user_id a, 'e' || event_id b FROM events
+  UNION SELECT 'e' || event_id, 'e' || nxt FROM (SELECT event_id, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) nxt FROM events) WHERE nxt IS NOT NULL),
+lk AS (SELECT a, b FROM ed UNION SELECT b, a FROM ed),
+reach(root, v) AS (SELECT DISTINCT a, a FROM ed WHERE a LIKE 'c%' UNION SELECT root, b FROM reach JOIN lk ON v = a),
+c AS (SELECT v, min(root) root FROM reach GROUP BY v) SELECT members, count(*) n FROM (SELECT root, count(*) members FROM c GROUP BY root) GROUP BY members""")
 def kg_components(spark, sf_dir):
     """Sizes of the components of the activity graph (a customer and their events), isolated customers left out."""
     edges = build_activity_graph(spark, sf_dir).edges
@@ -125,9 +128,24 @@ def kg_core(spark, sf_dir):
     return gs.core_numbers(kg, 12).join(kg.vertices, "vid").groupBy("label").agg(F.count("*").alias("n"))
 
 
-@query()
+_LABELLED = """d AS (SELECT DISTINCT doc_id k, 'Document:' || lang l FROM documents), p AS (SELECT DISTINCT page_id k, 'Page:' || regexp_extract(url, '://[^/]*/([a-z]{2})/', 1) l FROM pages),
+t AS (SELECT DISTINCT conv_id, turn, 'Turn:' || role l FROM conversations),
+u AS (SELECT conv_id, turn, lag(turn) OVER (PARTITION BY conv_id ORDER BY turn) before FROM (SELECT DISTINCT conv_id, turn FROM conversations)),
+x AS (
+  SELECT DISTINCT a.l src_label, 'same_text_as' elabel, b.l dst_label, f.first::VARCHAR s, o.doc_id::VARCHAR t FROM documents o JOIN (SELECT text, min(doc_id) AS first FROM documents GROUP BY text) f ON o.text = f.text AND o.doc_id <> f.first JOIN d a ON a.k = f.first JOIN d b ON b.k = o.doc_id
+  UNION SELECT l, 'published_by', 'Source', doc_id::VARCHAR, source FROM documents JOIN d ON k = doc_id WHERE source IS NOT NULL
+  UNION SELECT l, 'rated', 'Quality', doc_id::VARCHAR, quality::VARCHAR FROM labels JOIN d ON k = doc_id WHERE quality IS NOT NULL
+  UNION SELECT l, 'flagged', 'Toxic', doc_id::VARCHAR, toxic::VARCHAR FROM labels JOIN d ON k = doc_id WHERE toxic IS NOT NULL
+  UNION SELECT l, 'quotes', 'BenchItem', doc_id::VARCHAR, item_id::VARCHAR FROM documents o JOIN d ON k = doc_id JOIN benchmark i ON i.text <> '' AND contains(o.text, i.text)
+  UNION SELECT l, 'hosted_on', 'Host', page_id::VARCHAR, regexp_extract(url, '://([^/?#:@]+)', 1) FROM pages JOIN p ON k = page_id
+  UNION SELECT l, 'links_to', 'LinkTarget', page_id::VARCHAR, h FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href="([^"]+)"', 1)) h FROM pages) JOIN p ON k = page_id
+  UNION SELECT l, 'in_conversation', 'Conversation', conv_id || '/' || turn, conv_id::VARCHAR FROM t
+  UNION SELECT a.l, 'replies_to', b.l, u.conv_id || '/' || u.turn, u.before::VARCHAR FROM u JOIN t a USING (conv_id, turn) JOIN t b ON b.conv_id = u.conv_id AND b.turn = u.before)"""
+
+
+@query(f"WITH {_LABELLED} SELECT src_label, elabel, dst_label, count(*) n FROM x GROUP BY ALL")
 def kg_content(spark, sf_dir):
-    return gs.signature(build_content_graph(spark, sf_dir))
+    return gs.signature(build_content_graph(spark, sf_dir).persisted())
 
 
 @query(f"""WITH {C}, c AS (SELECT label, row_number() OVER (ORDER BY count(*) DESC, label) r FROM v GROUP BY label), k AS (SELECT vid, label FROM v WHERE label NOT IN (SELECT label FROM c WHERE r <= 2))
@@ -316,9 +334,64 @@ def mine_size3(spark, sf_dir):
     return _mined(spark, sf_dir, 3)
 
 
-@query()
+#: The schema of the commerce graph by types, and its patterns of one and two edges. Two edges out of (or into) one node
+#: to (or from) nodes of one label reduce to one edge, so that the two differ in their labels.
+SCHEMA = (("Customer", "located_in", "Nation"), ("Supplier", "based_in", "Nation"), ("Nation", "part_of", "Region"), ("Customer", "placed", "Order"), ("Order", "contains", "Part"), ("Order", "filled_by", "Supplier"), ("Supplier", "supplies", "Part"))
+ONES = [pattern(f"(a:{a})-[{e}]->(b:{b})") for a, e, b in SCHEMA]
+TWOS = [pattern(f"(n{x[0]}:{x[0]})-[{x[1]}]->(n{x[2]}:{x[2]}),(n{y[0]}:{y[0]})-[{y[1]}]->(n{y[2]}:{y[2]})") for i, x in enumerate(SCHEMA) for y in SCHEMA[i + 1 :] if {x[0], x[2]} & {y[0], y[2]}]
+
+
+def _measured_sql(patterns, b_p, d=1, granularity="type"):
+    """SQL of d(pid, code, base_n, base_size, supp, info) of given patterns, and of their base nodes b<pid>n."""
+    steps = ", ".join(f"{sql.matches(p, d, name=f'm{i}')}, {sql.base(p, f'm{i}', f'b{i}')}" for i, p in enumerate(patterns))
+    rows = " UNION ALL ".join(f"SELECT {i} pid, '{canonical_code(p)}' code, {p.size} size, (SELECT count(*) FROM b{i}n) base_n, (SELECT count(*) FROM b{i}e) base_e, (SELECT count(DISTINCT u) FROM m{i}) = {len(p.nodes)} ok" for i, p in enumerate(patterns))
+    return f"{sql.commerce(granularity)}, {steps}, r AS MATERIALIZED ({rows}), g AS (SELECT (SELECT count(*) FROM v) + (SELECT count(*) FROM e) n), d AS MATERIALIZED (SELECT pid, code, base_n, base_n + base_e base_size, (base_n + base_e) / n supp, size / {b_p} * ((base_n + base_e) / n) info FROM r, g WHERE ok)"
+
+
+@query(f"WITH {_measured_sql(ONES + TWOS, 5)} SELECT code, base_size, round(supp, 9) supp FROM d")
 def mine_size5(spark, sf_dir):
-    return _mined(spark, sf_dir, 5)
+    return _mined(spark, sf_dir, 5, allow_loops=False)
+
+
+@query(f"WITH {_measured_sql(ONES + TWOS, 5)} SELECT code, base_size, round(supp, 9) supp FROM d")
+def mine_size5_vertices(spark, sf_dir):
+    """The same without the graph of classes: every vertex is matched."""
+    return _mined(spark, sf_dir, 5, allow_loops=False, classes=False)
+
+
+_COMMON = " UNION ALL ".join(f"SELECT {a} a, {b} b, (SELECT count(*) FROM b{a}n WHERE vid IN (SELECT vid FROM b{b}n)) n, (SELECT count(*) FROM b{a}n) + (SELECT count(*) FROM b{b}n) t" for a in range(len(ONES)) for b in range(a + 1, len(ONES)))
+_BEST = f"WITH {_measured_sql(ONES, 3)}, c AS MATERIALIZED ({_COMMON}), f AS MATERIALIZED (SELECT x.code a, y.code b, 0.5 * (x.info + y.info) + 0.5 * (1 - c.n / (t - c.n)) fprime FROM c JOIN d x ON x.pid = c.a JOIN d y ON y.pid = c.b) SELECT unnest([a, b]) code, round(fprime, 9) quality FROM (SELECT least(a, b) a, greatest(a, b) b, fprime FROM f ORDER BY round(fprime, 12) DESC LIMIT 1)"
+
+
+@query(_BEST)
+def summarize_pair(spark, sf_dir):
+    """The batch summarizer for k = 2 and one-edge digests; its pair is the best of all."""
+    kg = commerce(spark, sf_dir, granularity="type")
+    s = summarize.summarize_batch(kg, 2, 1, 3)
+    return spark.createDataFrame([(x.code, round(s.quality, 9)) for x in s.chosen], "code string, quality double")
+
+
+@query(_BEST)
+def summarize_pair_anytime(spark, sf_dir):
+    kg = commerce(spark, sf_dir, granularity="type")
+    run = summarize.digest_stream(kg, 1, 3)
+    chooser, codes = summarize.Ranked(2, 1, summarize.Scores(alpha=0.5)), {}
+
+    def told():
+        for new, mined in run:
+            codes.update((x.pid, x.code) for x in new)
+            yield new, mined
+
+    last = list(summarize.summarize_stream(told(), chooser, spark=spark))[-1]
+    return spark.createDataFrame([(codes[p], round(last.quality, 9)) for p in last.chosen], "code string, quality double")
+
+
+@query(_BEST)
+def summarize_pair_parallel(spark, sf_dir):
+    """The parallel summarizer over four workers for the same task."""
+    kg = commerce(spark, sf_dir, granularity="type").persisted()
+    s = summarize_parallel(kg, 2, 1, 3, n=4, partitioner="hash")
+    return spark.createDataFrame([(s.digests[p].code, round(s.quality, 9)) for p in s.chosen], "code string, quality double")
 
 
 @query()
@@ -331,14 +404,18 @@ def mine_maximal(spark, sf_dir):
     return _mined(spark, sf_dir, 5, scope="maximal", theta=0.005)
 
 
+def _grain(p):
+    return "category" if any(":" in x for x in p.nodes) else "type"
+
+
 def _counted(spark, sf_dir, p):
-    kg = commerce(spark, sf_dir, closure=True)
+    kg = commerce(spark, sf_dir, closure=True, granularity=_grain(p))
     rows = emb.find_embeddings(kg, p)
     return rows.agg(F.count("*").alias("n"), *[F.countDistinct(f"m_{u}").alias(f"d_{u}") for u in range(len(p.nodes))])
 
 
 def _counted_sql(p):
-    return f"WITH {CL}, {sql.embeddings(p)} SELECT count(*) n, {', '.join(f'count(DISTINCT m_{u}) d_{u}' for u in range(len(p.nodes)))} FROM q"
+    return f"WITH {sql.commerce(_grain(p), closure=True)}, {sql.embeddings(p)} SELECT count(*) n, {', '.join(f'count(DISTINCT m_{u}) d_{u}' for u in range(len(p.nodes)))} FROM q"
 
 
 for _name, _p in {"iso_star": STAR, "iso_tree": TREE, **{f"w_query_{k}": p for k, p in LADDER.items()}}.items():
@@ -361,18 +438,34 @@ def search_covered(spark, sf_dir):
     return answer.embeddings.agg(F.count("*").alias("n"), *[F.countDistinct(f"m_{u}").alias(f"d_{u}") for u in range(4)]).withColumn("covered", F.lit(answer.covered))
 
 
-@query("SELECT * FROM (VALUES (0, 2), (1, 1), (2, 1), (3, 0)) t(pid, edges)")
+def _covered_sql(i, p):
+    """Query edges, as bits, that a pattern's edges match onto, the query taken as a graph."""
+    v = "v AS (SELECT * FROM (VALUES " + ", ".join(f"({u}, '{x}')" for u, x in enumerate(ASKED.nodes)) + ") t(vid, label))"
+    e = "e AS (SELECT * FROM (VALUES " + ", ".join(f"({a}, '{x}', {b}, {1 << n})" for n, (a, x, b) in enumerate(ASKED.edges)) + ") t(src, elabel, dst, bit))"
+    spans = " UNION ".join(f"SELECT bit FROM e WHERE elabel = '{x}' AND src IN (SELECT vid FROM m WHERE u = {a}) AND dst IN (SELECT vid FROM m WHERE u = {b})" for a, x, b in p.edges)
+    return f"SELECT {i} pid, (WITH {v}, {e}, {sql.matches(p, 1)} SELECT CASE WHEN (SELECT count(DISTINCT u) FROM m) = {len(p.nodes)} THEN coalesce(sum(bit), 0) ELSE 0 END FROM ({spans})) AS mask"
+
+
+_COVERED = f"WITH k AS MATERIALIZED ({' UNION ALL '.join(_covered_sql(i, p) for i, p in enumerate(VIEW_PATTERNS))}), {_measured_sql(VIEW_PATTERNS, 6, granularity='category')}"
+
+
+@query(f"{_COVERED} SELECT pid, bit_count(mask::BIGINT)::INT edges, base_size FROM k JOIN d USING (pid)")
 def coverage_fixed(spark, sf_dir):
     kg = commerce(spark, sf_dir)
     mined = summarize.Fixed(VIEW_PATTERNS).measure(kg, 1, 6)
-    return spark.createDataFrame([(p, len(x)) for p, x in search.coverage(ASKED, mined.digests, 1).items()], "pid int, edges int")
+    return spark.createDataFrame([(p, len(x), mined.digests[p].base_size) for p, x in search.coverage(ASKED, mined.digests, 1).items()], "pid int, edges int, base_size long")
 
 
-@query("SELECT * FROM (VALUES (0), (1), (2)) t(pid)")
+_SUBSETS = "s AS (SELECT i::BIGINT i, (SELECT bit_or(mask::BIGINT) FROM k WHERE (i::BIGINT >> pid) & 1 = 1) mask, (SELECT sum(base_size) FROM d WHERE (i::BIGINT >> pid) & 1 = 1) size FROM range(1, 16) t(i))"
+
+
+@query(f"{_COVERED}, {_SUBSETS}, o AS (SELECT i FROM s WHERE size <= (SELECT 0.9 * max(size) FROM s) ORDER BY bit_count(mask) DESC, size LIMIT 1) SELECT pid FROM d, o WHERE (i >> pid) & 1 = 1")
 def select_fixed(spark, sf_dir):
+    """Views under a budget of nine tenths of all base sizes; for four views the guard reaches the optimum."""
     kg = commerce(spark, sf_dir)
     mined = summarize.Fixed(VIEW_PATTERNS).measure(kg, 1, 6)
-    return spark.createDataFrame([(p,) for p in search.select_views(ASKED, mined.digests, 1, guard="enum3")], "pid int")
+    budget = int(0.9 * sum(x.base_size for x in mined.digests.values()))
+    return spark.createDataFrame([(p,) for p in search.select_views(ASKED, mined.digests, 1, budget=budget, guard="enum3")], "pid int")
 
 
 @query(f"WITH {C}, {sql.matches(TRIANGLE, 1)} SELECT 0 pid, count(DISTINCT vid) n FROM m")
@@ -390,16 +483,24 @@ def partition_hash(spark, sf_dir):
     return partitioning.load_report(kg, partitioning.partition_hash(kg, 12))
 
 
-@query()
+def _partitioned(kg, assignment, n):
+    report = partitioning.load_report(kg, assignment)
+    largest = F.max("vertices") <= 1.5 * F.sum("vertices") / n
+    return report.agg(F.sum("vertices").alias("vertices"), F.sum("edges").alias("edges"), F.count("*").cast("int").alias("parts"), largest.alias("balanced"))
+
+
+@query(f"WITH {C} SELECT (SELECT count(*) FROM v) vertices, (SELECT count(*) FROM e) edges, 4 parts, true balanced")
 def partition_ldg(spark, sf_dir):
-    kg = commerce(spark, sf_dir)
-    return partitioning.load_report(kg, partitioning.partition_ldg(kg, 4))
+    """What any partition into four has to hold: all vertices and edges, four parts, none far above its share."""
+    kg = commerce(spark, sf_dir).persisted()
+    return _partitioned(kg, partitioning.partition_ldg(kg, 4), 4)
 
 
-@query()
+@query(f"WITH {C} SELECT (SELECT count(*) FROM v) vertices, (SELECT count(*) FROM e) edges, 4 parts, true balanced")
 def partition_multilevel(spark, sf_dir):
-    kg = commerce(spark, sf_dir)
-    return partitioning.load_report(kg, partitioning.partition_multilevel(kg, 4))
+    """What any partition into four has to hold: all vertices and edges, four parts, none far above its share."""
+    kg = commerce(spark, sf_dir).persisted()
+    return _partitioned(kg, partitioning.partition_multilevel(kg, 4), 4)
 
 
 @query(f"""WITH {C}, a AS (SELECT vid, vid % 12 part FROM v), x AS (SELECT src, dst, p.part p, q.part q FROM e JOIN a p ON src = p.vid JOIN a q ON dst = q.vid),
@@ -418,13 +519,23 @@ def runtime_skew(spark, sf_dir):
     return spark.createDataFrame([(p, round(x, 9)) for p, x in partitioning.runtime_skewness(sizes, 4).items()], "part int, skew double")
 
 
-@query("SELECT 3 n_found, 3 n_exact, 2 n_both, 0.5::DOUBLE accuracy")
+def _items_sql(p, name):
+    nodes = " UNION ".join(f"SELECT m_{u}::VARCHAR item FROM {name}" for u in range(len(p.nodes)))
+    return nodes + " UNION " + " UNION ".join(f"SELECT m_{a} || '>{x}>' || m_{b} FROM {name}" for a, x, b in p.edges)
+
+
+_PART = pattern("(o:Order:F)-[contains]->(p:Part:PROMO),(o)-[filled_by]->(s:Supplier)")
+
+
+@query(f"WITH {C}, {sql.embeddings(TRIANGLE)}, {sql.embeddings(_PART, 'w')}, x AS MATERIALIZED ({_items_sql(_PART, 'w')}), y AS MATERIALIZED ({_items_sql(TRIANGLE, 'q')}) SELECT (SELECT count(*) FROM x) n_found, (SELECT count(*) FROM y) n_exact, (SELECT count(*) FROM x JOIN y USING (item)) n_both, (SELECT count(*) FROM x JOIN y USING (item)) / (SELECT count(*) FROM (SELECT item FROM x UNION SELECT item FROM y)) accuracy")
 def accuracy_fixed(spark, sf_dir):
-    a, b = (spark.createDataFrame([(x,) for x in xs], "item string") for xs in ("abc", "bcd"))
-    return emb.answer_accuracy(a, b)
+    """How near the answers of a part of a query come to those of the query."""
+    kg = commerce(spark, sf_dir)
+    found, exact = (emb.answer_items(emb.find_embeddings(kg, p), p) for p in (_PART, TRIANGLE))
+    return emb.answer_accuracy(found, exact)
 
 
-_TOKENS = " UNION ALL ".join(f"SELECT '{kind}' kind, {key} k, unnest(list_distinct(regexp_split_to_array(lower({column}), '[^\\p{{L}}\\p{{N}}]+'))) tok FROM {table}" for table, kind, key, column in (("part", "Part", "p_partkey", "p_name"), ("part", "Part", "p_partkey", "p_type"), ("nation", "Nation", "n_nationkey", "n_name"), ("region", "Region", "r_regionkey", "r_name"), ("customer", "Customer", "c_custkey", "c_mktsegment"), ("benchmark", "BenchItem", "item_id", "text"), ("documents", "Document", "doc_id", "text")))
+_TOKENS = " UNION ALL ".join(f"SELECT '{kind}' kind, {key} k, unnest(list_distinct(regexp_split_to_array(lower({column}), '[^\\p{{L}}\\p{{N}}]+'))) tok FROM {table}" for table, kind, key, column in (("part", "Part", "p_partkey", "p_name"), ("part", "Part", "p_partkey", "p_type"), ("nation", "Nation", "n_nationkey", "n_name"), ("region", "Region", "r_regionkey", "r_name"), ("customer", "Customer", "c_custkey", "c_mktsegment"), ("benchmark", "BenchItem", "item_id", "text"), ("documents", "Document", "doc_id", "text"), ("conversations", "Turn", f"conv_id * {TURNS} + turn", "text")))
 
 
 @query(f"WITH t AS (SELECT DISTINCT kind, k, tok FROM ({_TOKENS}) WHERE tok <> '') SELECT tok AS token, count(DISTINCT kind) n_types, count(*) n_entities FROM t GROUP BY tok HAVING count(DISTINCT kind) > 1")
@@ -456,41 +567,6 @@ def summarize_batch(spark, sf_dir):
     return flagship(spark, sf_dir)
 
 
-@query()
-def w_anytime(spark, sf_dir):
-    """Snapshots of the anytime summarizer for two list lengths, and of the swap heuristic, over the batch quality."""
-    kg = commerce(spark, sf_dir, granularity="type").persisted()
-    batch = summarize.summarize_batch(kg, 4, 1, 5, theta=0.005, allow_loops=False)
-    rows = []
-    for name, run in (("l_p=3", summarize.summarize_anytime(kg, 4, 1, 5, theta=0.005, allow_loops=False)), ("l_p=1", summarize.summarize_anytime(kg, 4, 1, 5, l_p=1, theta=0.005, allow_loops=False)), ("swap", summarize.summarize_swap(kg, 4, 1, 5, theta=0.005, allow_loops=False))):
-        rows += [(name, n, a) for _, n, a in summarize.anytime_accuracy(list(run), batch.quality)]
-    return spark.createDataFrame(rows, "method string, seen int, accuracy double")
-
-
-@query()
-def w_parallel(spark, sf_dir):
-    kg = commerce(spark, sf_dir, granularity="type").persisted()
-    rows = []
-    for balance in (True, False):
-        run = summarize_parallel(kg, 4, 1, 5, n=4, partitioner="hash", balance=balance, theta=0.005, allow_loops=False)
-        rows += [(balance, s.level, s.candidates, s.digests, max(s.unit_load), sum(s.unit_load) / len(s.unit_load), run.quality) for s in run.steps]
-    return spark.createDataFrame(rows, "balanced boolean, level int, candidates int, digests int, load_max double, load_mean double, quality double")
-
-
-@query()
-def w_accuracy(spark, sf_dir):
-    """Accuracy and items visited of view-backed search by number of views and extra share."""
-    kg, views = _views(spark, sf_dir)
-    exact = search.search_direct(kg, ASKED)
-    truth = emb.answer_items(exact.embeddings, ASKED).persist()
-    rows = []
-    for n in (1, 2, 3):
-        for share in (0.0, 0.015, 0.05):
-            a = search.search_with_views(kg, ASKED, views, 1, n=n, delta_frac=share)
-            rows.append((n, share, emb.answer_accuracy(emb.answer_items(a.embeddings, ASKED), truth).first()["accuracy"], a.visited, exact.visited))
-    return spark.createDataFrame(rows, "views int, share double, accuracy double, visited long, direct long")
-
-
 @query()
 def gen_queries(spark, sf_dir):
     kg = commerce(spark, sf_dir, closure=True)
@@ -498,18 +574,11 @@ def gen_queries(spark, sf_dir):
     return spark.createDataFrame(rows, "shape string, policy string, code string")
 
 
-@query()
-def w_query_classes(spark, sf_dir):
-    """Items visited and accuracy by class of query, views with an extra 1.5 % against direct search."""
+@query(f"WITH {_T}, {_ONE.replace('GROUP BY s, x, t', 'GROUP BY s, x, t HAVING least(count(DISTINCT src), count(DISTINCT dst)) >= 5')} SELECT lo || '|' || hi || '#' || CASE WHEN s = lo THEN '0-' || x || '>1' ELSE '1-' || x || '>0' END code, base_size, round(base_size / n, 9) supp FROM one, g")
+def mine_frequent_size3(spark, sf_dir):
     kg = commerce(spark, sf_dir, granularity="type").persisted()
-    views = search.materialize(kg, lattice.mine_digests(kg, 1, 5, theta=0.005, allow_loops=False), 1)
-    rows = []
-    for policy in ("frequent", "diversified", "mixed"):
-        for q in generate_queries(kg, 1, (4, 3), "tree", policy):
-            direct, mine = search.search_direct(kg, q), search.search_with_views(kg, q, views, 1, n=4, delta_frac=0.015)
-            got = emb.answer_accuracy(emb.answer_items(mine.embeddings, q), emb.answer_items(direct.embeddings, q)).first()
-            rows.append((policy, canonical_code(q), got["accuracy"], mine.visited, direct.visited, kg.size))
-    return spark.createDataFrame(rows, "policy string, code string, accuracy double, visited long, direct long, size long")
+    mined, _ = mine_frequent_subgraphs(kg, 5, 3)
+    return lattice.digest_frame(kg, mined).select("code", "base_size", F.round("supp", 9).alias("supp"))
 
 
 @query()
@@ -538,24 +607,23 @@ def fact_features(spark, sf_dir):
 
 @query()
 def w_facts(spark, sf_dir):
-    """The three fact-checking models on one triple pattern."""
-    kg = commerce(spark, sf_dir, granularity="type")
-    rows = facts.make_facts(kg, "Order", "contains", "Part").persist()
-    graph = facts.without_test_facts(kg, rows, "contains")
+    """The three fact-checking models on the twenty most frequent triple patterns of the graph with value nodes: scores
+    of each pattern, and their means (pattern null)."""
+    kg = commerce(spark, sf_dir, values=True).persisted()
+    triples = [(r["src_label"], r["elabel"], r["dst_label"]) for r in gs.signature(kg).orderBy(F.desc("n"), "src_label", "elabel", "dst_label").limit(20).collect()]
+    rows = facts.make_all_facts(kg, triples)
+    graph = facts.without_test_facts(kg, rows).persisted()
+    test = rows.where("NOT train")
+    digests = facts.DigestModel(2, k=6, b_p=5)
+    for i, (a, e, b) in enumerate(triples):
+        digests.learn(graph, rows, e, (a, b), i)
     out = []
-    for model in (facts.PathWalkModel(2), facts.LocalPathModel(2), facts.DigestModel(2, b_p=5).learn(graph, rows, "contains", ("Order", "Part"))):
-        r = facts.classification_report(model.fit(graph, rows, "contains").predict(graph, rows.where("NOT train"), "contains")).first()
-        out.append((type(model).__name__, r["accuracy"], r["precision"], r["recall"], r["f1"]))
-    return spark.createDataFrame(out, "model string, accuracy double, precision double, recall double, f1 double")
-
-
-@query()
-def keyword_suggest(spark, sf_dir):
-    """Digests that tell the entity types of an ambiguous word apart."""
-    kg = commerce(spark, sf_dir).persisted()
-    named = keywords.tokens(spark, sf_dir).where("token = 'small' AND type = 'Part'").select("vid").distinct()
-    found = keywords.suggest(kg, named, 5, b_p=3)
-    return spark.createDataFrame([(i, s.digest.code, sorted(s.types)) for i, s in enumerate(found)], "rank int, code string, types array<string>")
+    for model in (facts.PathWalkModel(2), facts.LocalPathModel(2), digests):
+        scored = facts.classification_report(model.fit(graph, rows).predict(graph, test), "rel").collect()
+        each = [(*(r[c] for c in ("accuracy", "precision", "recall", "f1")),) for r in scored]
+        name = type(model).__name__
+        out += [(name, "{} {} {}".format(*triples[r["rel"]]), *x) for r, x in zip(scored, each)] + [(name, None, *(sum(c) / len(each) for c in zip(*each)))]
+    return spark.createDataFrame(out, "model string, pattern string, accuracy double, precision double, recall double, f1 double")
 
 
 _VARY = " UNION ALL ".join(f"SELECT {d} d, u, count(*) n FROM (WITH {sql.matches(CHAIN, d)} SELECT u, vid FROM m) GROUP BY u" for d in (1, 2, 3))
@@ -568,18 +636,3 @@ def w_vary_d(spark, sf_dir):
     ps = matching.PatternSet.of(spark, [CHAIN])
     counts = [matching.hop_match(kg, ps, d).groupBy("u").agg(F.count("*").alias("n")).select(F.lit(d).alias("d"), "u", "n") for d in (1, 2, 3)]
     return counts[0].unionByName(counts[1]).unionByName(counts[2])
-
-
-@query()
-def w_evaluators(spark, sf_dir):
-    """Accuracy and items visited of the four evaluators on one query: direct, digest views, as many digest views at
-    random, and views of frequent subgraphs."""
-    kg = commerce(spark, sf_dir, granularity="type").persisted()
-    asked = pattern("(c:Customer)-[placed]->(o:Order),(o)-[contains]->(p:Part),(o)-[filled_by]->(s:Supplier)")
-    direct = search.search_direct(kg, asked)
-    truth = emb.answer_items(direct.embeddings, asked).persist()
-    digests = search.materialize(kg, lattice.mine_digests(kg, 1, 3, allow_loops=False), 1)
-    _, frequent = mine_frequent_subgraphs(kg, 5, 3)
-    runs = {"direct": direct, "digests": search.search_with_views(kg, asked, digests, 1, n=3), "random": search.search_random_views(kg, asked, digests, 1, 3), "frequent": search.search_with_views(kg, asked, frequent, 1, n=3)}
-    rows = [(name, emb.answer_accuracy(emb.answer_items(a.embeddings, asked), truth).first()["accuracy"], len(a.views), a.visited, kg.size) for name, a in runs.items()]
-    return spark.createDataFrame(rows, "method string, accuracy double, views int, visited long, size long")

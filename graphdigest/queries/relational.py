@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-import tempfile
+from functools import reduce
 
 import pandas as pd
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from graphdigest.operators import relational as ops
+from graphdigest.plans.lineage import shared_path
 from graphdigest.sources import files
 from graphdigest.sources.graphs import load
 
@@ -34,8 +35,9 @@ for _how, _kind in {"inner": "JOIN", "left": "LEFT JOIN", "right": "RIGHT JOIN",
     QUERIES[f"join_{_how}"] = lambda spark, sf_dir, how=_how: ops.equi_join(*_co(spark, sf_dir), "c_custkey", "o_custkey", how).select("c_custkey", "c_mktsegment", "o_orderkey")
     ORACLE[f"join_{_how}"] = _JOIN.format(cols="c_custkey, c_mktsegment, o_orderkey", how=_kind)
 for _how, _kind in {"semi": "IN", "anti": "NOT IN"}.items():
-    QUERIES[f"join_{_how}"] = lambda spark, sf_dir, how=_how: ops.equi_join(*_co(spark, sf_dir), "c_custkey", "o_custkey", f"left_{how}").select("c_custkey")
-    ORACLE[f"join_{_how}"] = f"SELECT c_custkey FROM customer WHERE c_custkey {_kind} (SELECT o_custkey FROM orders)"
+    # only some documents have labels, so both leave rows
+    QUERIES[f"join_{_how}"] = lambda spark, sf_dir, how=_how: load(spark, sf_dir, "documents").select("doc_id").join(load(spark, sf_dir, "labels").select(F.col("doc_id").alias("k")), F.col("doc_id") == F.col("k"), f"left_{how}")
+    ORACLE[f"join_{_how}"] = f"SELECT doc_id FROM documents WHERE doc_id {_kind} (SELECT doc_id FROM labels)"
 for _hint in ("broadcast", "shuffle_hash", "merge", "shuffle_replicate_nl"):
     QUERIES[f"join_{_hint}"] = lambda spark, sf_dir, hint=_hint: ops.hinted(load(spark, sf_dir, "supplier"), load(spark, sf_dir, "nation"), "s_nationkey", "n_nationkey", hint).groupBy("n_name").agg(F.count("*").alias("n"))
     ORACLE[f"join_{_hint}"] = "SELECT n_name, count(*) n FROM supplier JOIN nation ON s_nationkey = n_nationkey GROUP BY n_name"
@@ -47,14 +49,6 @@ def join_cross(spark, sf_dir):
     return r.select(F.col("r_name").alias("a"), F.col("r_regionkey").alias("x")).join(r.select(F.col("r_name").alias("b"), F.col("r_regionkey").alias("y")), F.col("x") < F.col("y")).select("a", "b")
 
 
-@query("SELECT d.doc_id, l.toxic FROM documents d JOIN labels l ON nullif(d.doc_id % 7, 3) IS NOT DISTINCT FROM nullif(l.doc_id % 7, 3) AND d.doc_id < 40 AND l.doc_id < 40")
-def join_nulleq(spark, sf_dir):
-    key = lambda c: F.when(F.col(c) % 7 != 3, F.col(c) % 7)
-    d = load(spark, sf_dir, "documents").where("doc_id < 40").select("doc_id", key("doc_id").alias("a"))
-    e = load(spark, sf_dir, "labels").where("doc_id < 40").select("toxic", key("doc_id").alias("b"))
-    return d.join(e, F.col("a").eqNullSafe(F.col("b"))).select("doc_id", "toxic")
-
-
 @query("SELECT d.doc_id, l.toxic FROM documents d JOIN (SELECT nullif(doc_id, (SELECT min(doc_id) FROM labels)) k, toxic FROM labels) l ON nullif(d.doc_id, (SELECT max(doc_id) FROM documents)) IS NOT DISTINCT FROM l.k")
 def join_nulleq_whole(spark, sf_dir):
     """Whole tables: the last document and the first label have a null key and so meet."""
@@ -64,11 +58,16 @@ def join_nulleq_whole(spark, sf_dir):
     return d.join(e, F.col("a").eqNullSafe(F.col("b"))).select("doc_id", "toxic")
 
 
-@query("SELECT event_id, o_orderkey FROM events JOIN orders ON user_id = o_custkey AND epoch(ts) BETWEEN epoch(o_orderdate) AND epoch(o_orderdate) + 86400 * 30")
+QUERIES["join_nulleq"], ORACLE["join_nulleq"] = QUERIES["join_nulleq_whole"], ORACLE["join_nulleq_whole"]
+
+
+@query("SELECT a.event_id click, b.event_id purchase FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND epoch(b.ts) BETWEEN epoch(a.ts) AND epoch(a.ts) + 86400")
 def join_interval(spark, sf_dir):
-    e = load(spark, sf_dir, "events").select("event_id", "user_id", F.unix_timestamp(F.col("ts").cast("timestamp")).alias("t"))
-    o = load(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", F.unix_timestamp(F.col("o_orderdate").cast("timestamp")).alias("d"))
-    return e.join(o, (F.col("user_id") == F.col("o_custkey")) & F.col("t").between(F.col("d"), F.col("d") + 86400 * 30)).select("event_id", "o_orderkey")
+    """Purchases within a day after a click of the same user."""
+    e = load(spark, sf_dir, "events").select("event_id", "user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("t"))
+    a = e.where("event_type = 'click'").select(F.col("event_id").alias("click"), F.col("user_id").alias("u"), F.col("t").alias("low"))
+    b = e.where("event_type = 'purchase'").select(F.col("event_id").alias("purchase"), "user_id", "t")
+    return a.join(b, (F.col("u") == F.col("user_id")) & F.col("t").between(F.col("low"), F.col("low") + 86400 * 10**6)).select("click", "purchase")
 
 
 @query("SELECT p_partkey, w.lo FROM part JOIN (SELECT i * 300 lo, i * 300 + 450 hi FROM range(8) t(i)) w ON p_retailprice >= w.lo AND p_retailprice < w.hi")
@@ -199,14 +198,11 @@ def sort_multi(spark, sf_dir):
     return load(spark, sf_dir, "part").orderBy(F.asc_nulls_last("p_brand"), F.desc_nulls_first("p_size"), "p_partkey").select("p_partkey", "p_brand", "p_size")
 
 
-for _name, _op in {"union": "UNION", "union_all": "UNION ALL", "intersect": "INTERSECT", "intersect_all": "INTERSECT ALL", "except": "EXCEPT", "except_all": "EXCEPT ALL"}.items():
-    QUERIES[f"set_{_name}"] = lambda spark, sf_dir, name=_name: ops.set_operation(load(spark, sf_dir, "lineitem").select(F.col("l_suppkey").alias("k")), load(spark, sf_dir, "supplier").where("s_suppkey % 3 = 0").select(F.col("s_suppkey").alias("k")), name)
-    ORACLE[f"set_{_name}"] = f"SELECT l_suppkey k FROM lineitem {_op} SELECT s_suppkey FROM supplier WHERE s_suppkey % 3 = 0"
-
-
 for _name, _op in {"union": "UNION", "union_all": "UNION ALL", "intersect": "INTERSECT", "intersect_all": "INTERSECT ALL", "except": "EXCEPT", "except_all": "EXCEPT ALL"}.items():
     QUERIES[f"set_{_name}_whole"] = lambda spark, sf_dir, name=_name: ops.set_operation(load(spark, sf_dir, "customer").select(F.col("c_custkey").alias("k")), load(spark, sf_dir, "orders").select(F.col("o_custkey").alias("k")), name)
     ORACLE[f"set_{_name}_whole"] = f"SELECT c_custkey k FROM customer {_op} SELECT o_custkey FROM orders"
+    QUERIES[f"set_{_name}"] = lambda spark, sf_dir, name=_name: ops.set_operation(load(spark, sf_dir, "lineitem").select(F.col("l_suppkey").alias("k")), load(spark, sf_dir, "nation").select(F.col("n_nationkey").alias("k")), name)
+    ORACLE[f"set_{_name}"] = f"SELECT l_suppkey k FROM lineitem {_op} SELECT n_nationkey FROM nation"
 
 
 @query("SELECT p_partkey, upper(split_part(p_name, ' ', 1)) w, length(p_name) n, replace(p_brand, 'Brand', 'B') b, p_name LIKE '%small%' AS s, levenshtein(p_type, 'SMALL') d, substr(p_name, 2, 3) x FROM part")
@@ -322,5 +318,69 @@ for _name, _text in {
     QUERIES[_name], ORACLE[_name] = _view(_text), _text
 
 for _fmt in ("parquet", "csv", "json", "orc", "triples"):
-    QUERIES[f"io_roundtrip_{_fmt}"] = lambda spark, sf_dir, fmt=_fmt: files.round_trip(load(spark, sf_dir, "nation").select(F.concat(F.lit("n"), F.col("n_nationkey").cast("string")).alias("s"), F.lit("part_of").alias("p"), F.concat(F.lit("r"), F.col("n_regionkey").cast("string")).alias("o")), fmt, tempfile.mkdtemp(prefix="digest-io-") + "/x")
+    QUERIES[f"io_roundtrip_{_fmt}"] = lambda spark, sf_dir, fmt=_fmt: files.round_trip(load(spark, sf_dir, "nation").select(F.concat(F.lit("n"), F.col("n_nationkey").cast("string")).alias("s"), F.lit("part_of").alias("p"), F.concat(F.lit("r"), F.col("n_regionkey").cast("string")).alias("o")), fmt, shared_path(spark, "io") + "/x")
     ORACLE[f"io_roundtrip_{_fmt}"] = "SELECT 'n' || n_nationkey s, 'part_of' p, 'r' || n_regionkey o FROM nation"
+
+
+@query("SELECT o_custkey FROM orders GROUP BY o_custkey HAVING count(DISTINCT o_orderstatus) = (SELECT count(DISTINCT o_orderstatus) FROM orders)")
+def join_division(spark, sf_dir):
+    """Relational division: customers with orders of every status that there is."""
+    o = load(spark, sf_dir, "orders").select("o_custkey", "o_orderstatus").distinct()
+    return ops.divide(o, "o_custkey", "o_orderstatus", o.select("o_orderstatus").distinct())
+
+
+_UP = "SELECT 'n' || n_nationkey a, 'r' || n_regionkey b FROM nation UNION SELECT 's' || s_suppkey, 'n' || s_nationkey FROM supplier"
+
+
+@query(f"WITH RECURSIVE e AS ({_UP}), t(a, b) AS (SELECT a, b FROM e UNION SELECT t.a, e.b FROM t JOIN e ON t.b = e.a) SELECT a, b FROM t")
+def join_closure(spark, sf_dir):
+    """Transitive closure of supplier in nation in region."""
+    n, s = load(spark, sf_dir, "nation"), load(spark, sf_dir, "supplier")
+    name = lambda x, c: F.concat(F.lit(x), F.col(c).cast("string"))
+    up = n.select(name("n", "n_nationkey").alias("a"), name("r", "n_regionkey").alias("b")).unionByName(s.select(name("s", "s_suppkey").alias("a"), name("n", "s_nationkey").alias("b")))
+    return ops.closure(up, "a", "b")
+
+
+_S = "p AS (SELECT DISTINCT l_orderkey o, l_suppkey s FROM lineitem), e AS (SELECT DISTINCT x.s a, y.s b FROM p x JOIN p y ON x.o = y.o AND x.s < y.s)"
+
+
+@query(f"WITH {_S} SELECT count(*) n FROM e x JOIN e y ON x.b = y.a JOIN e z ON z.a = x.a AND z.b = y.b")
+def join_cliques(spark, sf_dir):
+    """Triangles of suppliers that share an order, by ordered edges: each is met once, from its least member."""
+    p = load(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("o"), F.col("l_suppkey").alias("s")).distinct()
+    e = p.join(p.select(F.col("o").alias("o2"), F.col("s").alias("t")), (F.col("o") == F.col("o2")) & (F.col("s") < F.col("t"))).select(F.col("s").alias("a"), F.col("t").alias("b")).distinct()
+    return ops.cliques(e, 3).agg(F.count("*").alias("n"))
+
+
+@query("SELECT o_orderstatus, count(*) n FROM orders GROUP BY o_orderstatus")
+def sample_strata(spark, sf_dir):
+    """Sizes of strata put together again from the parts of a random split and of a stratified sample and its rest."""
+    o = load(spark, sf_dir, "orders").select("o_orderkey", "o_orderstatus")
+    a, b = o.randomSplit([0.8, 0.2], seed=7)
+    kept = a.sampleBy("o_orderstatus", {"F": 0.5, "O": 0.1, "P": 1.0}, seed=3)
+    rest = a.join(kept.select(F.col("o_orderkey").alias("k")), F.col("o_orderkey") == F.col("k"), "left_anti")
+    return kept.unionByName(rest).unionByName(b).groupBy("o_orderstatus").agg(F.count("*").alias("n"))
+
+
+@query("SELECT n_regionkey r, count(*) n FROM nation GROUP BY n_regionkey")
+def io_partitioned(spark, sf_dir):
+    """Written by region and read with partitions pruned, one read a region."""
+    folder = shared_path(spark, "io") + "/nations"
+    load(spark, sf_dir, "nation").withColumn("part", F.col("n_regionkey")).write.partitionBy("part").parquet(folder)
+    back = spark.read.parquet(folder)
+    parts = [back.where(F.col("part") == r["part"]).select(F.col("n_regionkey").alias("r")) for r in back.select("part").distinct().collect()]
+    return reduce(lambda a, b: a.unionByName(b), parts).groupBy("r").agg(F.count("*").alias("n"))
+
+
+@query("SELECT count(*) lines, sum(length(r_name)) letters FROM region")
+def io_text(spark, sf_dir):
+    folder = shared_path(spark, "io") + "/names"
+    load(spark, sf_dir, "region").select("r_name").write.text(folder)
+    return spark.read.text(folder).agg(F.count("*").alias("lines"), F.sum(F.length("value")).alias("letters"))
+
+
+@query("SELECT i src, 'next' elabel, (i + 1) % 50 dst FROM range(50) t(i)")
+def io_generated(spark, sf_dir):
+    """The Python data source of a ring of edges."""
+    spark.dataSource.register(files.RingSource)
+    return spark.read.format("graphdigest_ring").option("n", 50).option("parts", 3).load()

@@ -7,12 +7,28 @@ from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 TRIPLE = r'^<([^>]*)>\s+<([^>]*)>\s+<([^>]*)>\s*\.\s*$'
+#: fixed values: characters of names that are written with a percent sign and their code, as in URLs; and an absent name
+ESCAPED, ABSENT = "%<>\n\r", "%00"
+
+
+def _escaped(name: str):
+    out = F.col(name)
+    for c in ESCAPED:
+        out = F.replace(out, F.lit(c), F.lit(f"%{ord(c):02X}"))
+    return F.coalesce(out, F.lit(ABSENT))
+
+
+def _plain(text):
+    out = text
+    for c in reversed(ESCAPED):
+        out = F.replace(out, F.lit(f"%{ord(c):02X}"), F.lit(c))
+    return F.when(text != ABSENT, out)
 
 
 def write(df: DataFrame, fmt: str, path: str) -> None:
     """parquet, csv, json, orc, or triples: lines of three bracketed names, from columns s, p, o."""
     if fmt == "triples":
-        df.select(F.concat(F.lit("<"), "s", F.lit("> <"), "p", F.lit("> <"), "o", F.lit("> ."))).write.text(path)
+        df.select(F.concat(F.lit("<"), _escaped("s"), F.lit("> <"), _escaped("p"), F.lit("> <"), _escaped("o"), F.lit("> ."))).write.text(path)
     elif fmt == "csv":
         df.write.csv(path, header=True)
     else:
@@ -23,7 +39,7 @@ def read(spark: SparkSession, fmt: str, path: str, schema=None) -> DataFrame:
     """The same formats; a schema is asked for where files have none. Lines that are no triple are left out."""
     if fmt == "triples":
         lines = spark.read.text(path).where(F.col("value").rlike(TRIPLE))
-        return lines.select(*[F.regexp_extract("value", TRIPLE, i).alias(c) for i, c in enumerate("spo", 1)])
+        return lines.select(*[_plain(F.regexp_extract("value", TRIPLE, i)).alias(c) for i, c in enumerate("spo", 1)])
     reader = spark.read if schema is None else spark.read.schema(schema)
     return reader.csv(path, header=True) if fmt == "csv" else reader.format(fmt).load(path)
 

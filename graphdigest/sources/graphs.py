@@ -4,21 +4,34 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from graphdigest.plans.lineage import durable, sized
+
 #: Vertex type codes; an id is the code times 2^40 plus the key, which other engines can repeat.
 CODES = {name: i for i, name in enumerate("Region Nation Customer Supplier Part Order _ Event Document Page Host LinkTarget BenchItem Turn Conversation Vector Brand Size Priority Year Source Quality Toxic".split(), 1)}
 SHIFT = 1 << 40
+#: Turns that a conversation has at most in the content graph.
+TURNS = 1 << 20
+#: Words that a document has to share with the beginning of an item before the item is searched for in it.
+QUOTED = 5
 
 
 @dataclass
 class KG:
-    """vertices(vid, label, uri) and edges(src, elabel, dst), with their sizes once asked for."""
+    """vertices(vid, label, uri) and edges(src, elabel, dst), with their sizes once asked for. In a graph of classes both
+    have n, how many vertices or edges a row stands for, and members (vid, cls) names the class of each vertex."""
 
     vertices: DataFrame
     edges: DataFrame
     _size: int | None = field(default=None, repr=False)
+    members: DataFrame | None = field(default=None, repr=False)
+    quotients: dict = field(default_factory=dict, repr=False)  # graphs of classes made of it, by hops
+
+    @property
+    def weighted(self) -> bool:
+        return self.members is not None
 
     @property
     def spark(self) -> SparkSession:
@@ -28,7 +41,8 @@ class KG:
     def size(self) -> int:
         """Nodes and edges."""
         if self._size is None:
-            self._size = self.vertices.count() + self.edges.count()
+            rows = (self.vertices, self.edges)
+            self._size = sum(x.agg(F.sum("n")).first()[0] or 0 for x in rows) if self.weighted else sum(x.count() for x in rows)
         return self._size
 
     def persisted(self) -> "KG":
@@ -97,20 +111,20 @@ def build_commerce_graph(spark: SparkSession, sf_dir: str, granularity: str = "c
 
 
 def _value_nodes(rows: DataFrame, owner: str, key: str, column: Column, kind: str, label: str) -> tuple[DataFrame, DataFrame]:
-    """Nodes for the different values of a column. Their numbers are ranks among the distinct values, a short list."""
-    from pyspark.sql import Window
-
-    named = rows.select(F.col(key).alias("key"), column.alias("value")).where("value IS NOT NULL")
-    values = named.select("value").distinct().select("value", F.dense_rank().over(Window.orderBy("value")).alias("n"))
+    """Nodes for the different values of a column, however many. Their numbers are the leading 40 bits of the value's
+    SHA-256, which other engines can repeat; values that share them (one pair of a million has a chance of 5e-7) would
+    be one node."""
+    number = F.conv(F.substring(F.sha2(F.col("value"), 256), 1, 10), 16, 10)
+    named = rows.select(F.col(key).alias("key"), column.alias("value")).where("value IS NOT NULL").withColumn("n", number)
+    values = named.groupBy("n").agg(F.min("value").alias("value"))
     nodes = values.select(vid(kind, F.col("n")).alias("vid"), F.lit(kind).alias("label"), F.concat(F.lit(f"{kind}/"), "value").alias("uri"))
-    links = named.join(values, "value").select(vid(owner, F.col("key")).alias("src"), F.lit(label).alias("elabel"), vid(kind, F.col("n")).alias("dst"))
+    links = named.select(vid(owner, F.col("key")).alias("src"), F.lit(label).alias("elabel"), vid(kind, F.col("n")).alias("dst"))
     return nodes, links
 
 
 def build_activity_graph(spark: SparkSession, sf_dir: str, granularity: str = "category") -> KG:
     """Customers and their events; each event is followed by the user's next."""
     customers, events = load(spark, sf_dir, "customer"), load(spark, sf_dir, "events")
-    from pyspark.sql import Window
 
     order = Window.partitionBy("user_id").orderBy("ts", "event_id")
     follows = events.select("event_id", F.lead("event_id").over(order).alias("next")).where("next IS NOT NULL")
@@ -118,26 +132,49 @@ def build_activity_graph(spark: SparkSession, sf_dir: str, granularity: str = "c
     return KG(_union(nodes), _union([_edges(events, ("Customer", "user_id"), "performed", ("Event", "event_id")), _edges(follows, ("Event", "event_id"), "followed_by", ("Event", "next"))]).distinct())
 
 
+def _quotes(docs: DataFrame, items: DataFrame) -> DataFrame:
+    """(doc_id, item_id) of documents that hold an item's whole text: both are cut at white space, the hash of the item's
+    first inner words meets those of all places of a document, and what meets is searched for."""
+    named = items.where("text IS NOT NULL AND text <> ''").select("item_id", F.col("text").alias("sought"), F.split("text", r"\s+").alias("w"))
+    inner = F.slice("w", 2, QUOTED)  # the first and last words may be parts of longer ones in the document
+    long = named.where(F.size("w") >= QUOTED + 2).select("item_id", "sought", F.xxhash64(F.array_join(inner, " ")).alias("ih"))
+    # the words are bound once for a text, as a variable; a column would be cut again for each place
+    at = lambda w: F.transform(F.sequence(F.lit(1), F.greatest(F.size(w) - QUOTED + 1, F.lit(1))), lambda i: F.xxhash64(F.array_join(F.slice(w, i, QUOTED), " ")))
+    hashed = docs.where("text IS NOT NULL").select("doc_id", F.array_distinct(F.transform(F.array(F.split("text", r"\s+")), at)[0]).alias("hs"))
+    keys = durable(long)
+    if keys.isEmpty():
+        return docs.select("doc_id", F.lit(None).cast("long").alias("item_id")).limit(0)
+    met = hashed.select("doc_id", F.explode("hs").alias("h")).join(sized(keys.select("item_id", "ih")), F.col("h") == F.col("ih")).select(F.col("doc_id").alias("d"), "item_id").distinct()
+    both = docs.select("doc_id", "text").join(sized(durable(met)), F.col("doc_id") == F.col("d")).join(sized(keys.select(F.col("item_id").alias("i"), "sought")), F.col("item_id") == F.col("i"))
+    return both.where(F.contains("text", "sought")).select("doc_id", "item_id").distinct()
+
+
 def build_content_graph(spark: SparkSession, sf_dir: str, granularity: str = "category") -> KG:
-    """Documents with source, quality and toxicity nodes and equal-text links to the first of its text; conversations
-    with turns; pages with hosts."""
-    docs, labels, pages, turns = (load(spark, sf_dir, n) for n in ("documents", "labels", "pages", "conversations"))
+    """Documents with source, quality and toxicity nodes, equal-text links to the first of its text and quotes of whole
+    benchmark items; conversations with turns; pages with hosts and the targets of their links."""
+    docs, labels, pages, turns, items = (load(spark, sf_dir, n) for n in ("documents", "labels", "pages", "conversations", "benchmark"))
     first = docs.groupBy(F.sha2("text", 256).alias("h")).agg(F.min("doc_id").alias("first"))
     same = docs.select("doc_id", F.sha2("text", 256).alias("h")).join(first, "h").where("doc_id <> first").select("first", "doc_id")
     hosts = pages.select("page_id", F.parse_url("url", F.lit("HOST")).alias("host"), F.regexp_extract("url", r"://[^/]*/([a-z]{2})/", 1).alias("lang"))
-    turn = turns.withColumn("key", F.col("conv_id") * 10_000 + F.col("turn"))
+    # a key of 40 bits, 20 of them for the turn; a reply answers the turn that is there before it
+    turn = turns.select("conv_id", "turn", "role").distinct().withColumn("key", F.col("conv_id") * TURNS + F.col("turn"))
+    before = turn.select("conv_id", "turn", "key").dropDuplicates(["key"]).withColumn("before", F.lag("key").over(Window.partitionBy("conv_id").orderBy("turn")))
+    quotes = _quotes(docs, items)
+    targets = pages.select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]+)"'), F.lit(1))).alias("target"))
     nodes = [
         _vertices(docs, "Document", "doc_id", "lang", granularity),
+        _vertices(items, "BenchItem", "item_id"),
         _vertices(hosts, "Page", "page_id", "lang", granularity),
         _vertices(turn, "Turn", "key", "role", granularity),
         _vertices(turns.select("conv_id").distinct(), "Conversation", "conv_id"),
     ]
     links = [
+        _edges(quotes, ("Document", "doc_id"), "quotes", ("BenchItem", "item_id")),
         _edges(same, ("Document", "first"), "same_text_as", ("Document", "doc_id")),
         _edges(turn, ("Turn", "key"), "in_conversation", ("Conversation", "conv_id")),
-        _edges(turn.where("turn > 0").withColumn("before", F.col("key") - 1), ("Turn", "key"), "replies_to", ("Turn", "before")),
+        _edges(before, ("Turn", "key"), "replies_to", ("Turn", "before")),
     ]
-    for rows, owner, key, column, kind, label in ((docs, "Document", "doc_id", F.col("source"), "Source", "published_by"), (hosts, "Page", "page_id", F.col("host"), "Host", "hosted_on"), (labels, "Document", "doc_id", F.col("quality").cast("string"), "Quality", "rated"), (labels, "Document", "doc_id", F.col("toxic").cast("string"), "Toxic", "flagged")):
+    for rows, owner, key, column, kind, label in ((docs, "Document", "doc_id", F.col("source"), "Source", "published_by"), (hosts, "Page", "page_id", F.col("host"), "Host", "hosted_on"), (targets, "Page", "page_id", F.col("target"), "LinkTarget", "links_to"), (labels, "Document", "doc_id", F.col("quality").cast("string"), "Quality", "rated"), (labels, "Document", "doc_id", F.col("toxic").cast("string"), "Toxic", "flagged")):
         n, e = _value_nodes(rows, owner, key, column, kind, label)
         nodes.append(n)
         links.append(e)

@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from graphdigest.functions.patterns import SEMANTICS, Pattern, match_relation
-from graphdigest.operators import embeddings, matching, partitioning
+from graphdigest.operators import embeddings, matching, partitioning, quotient
 from graphdigest.operators.components import connected_components
 from graphdigest.plans import diversify, lattice, parallel, search, summarize
 from graphdigest.plans.diversify import Scores
@@ -54,7 +54,10 @@ def test_levels_and_incremental_validation(spark):
     assert full == {(i, u, v) for i, p in enumerate(base) for u, v in match_relation(p, graph, d)}
     ps = matching.PatternSet.of(spark, grown)
     exact = {tuple(r) for r in matching.hop_match(kg, ps, d).select("pid", "u", "vid").collect()}
-    assert {tuple(r) for r in parallel.validate_level(kg, ps, d, parents, levels).select("pid", "u", "vid").collect()} == exact
+    for workers in (None, parallel.Workers(partitioning.partition_hash(kg, 3), 3, False), parallel.Workers(partitioning.partition_hash(kg, 3), 3, True)):
+        seeded = parallel.validate_level(kg, ps, d, parents, levels, workers=workers)
+        assert {tuple(r) for r in parallel.members(seeded, d).collect()} == exact
+    assert sum(workers.work()) > 0
     edges = matching.base_edges(kg, before, matching.hop_match(kg, before, d))
     literal = parallel.validate_level(kg, ps, d, parents, parent_edges=edges, incremental="base_only")
     assert {tuple(r) for r in literal.select("pid", "u", "vid").collect()} <= exact
@@ -93,13 +96,63 @@ def commerce(spark):
 def test_summarizers_agree(commerce):
     options = dict(theta=0.005, allow_loops=False)
     batch = summarize.summarize_batch(commerce, 4, 1, 5, **options)
+    plain = summarize.summarize_batch(commerce, 4, 1, 5, classes=False, **options)
+    assert batch.mined.local is not None and plain.mined.local is None
+    measured = lambda s: {x.code: (x.base_n, x.base_size) for x in s.mined.digests.values()}
+    assert measured(batch) == measured(plain) and batch.quality == pytest.approx(plain.quality)
     last = list(summarize.summarize_anytime(commerce, 4, 1, 5, **options))[-1]
-    side = parallel.summarize_parallel(commerce, 4, 1, 5, n=3, partitioner="hash", **options)
-    assert {x.code for x in batch.mined.digests.values()} == {x.code for x in side.digests.values()}
-    assert last.quality >= batch.quality - 1e-9 and side.quality == pytest.approx(batch.quality)
+    assert last.quality >= batch.quality - 1e-9
+    small = summarize.summarize_batch(commerce, 4, 1, 3, **options)
+    for partitioner, balance, b_p, want in (("hash", True, 5, batch), ("hash", False, 5, batch), ("ldg", True, 3, small), ("multilevel", False, 3, small)):
+        side = parallel.summarize_parallel(commerce, 4, 1, b_p, n=3, partitioner=partitioner, balance=balance, **options)
+        assert {x.code: (x.base_n, x.base_size) for x in side.digests.values()} == measured(want)
+        assert side.quality == pytest.approx(want.quality)
+        assert all(sum(s.work) > 0 for s in side.steps)
     assert diversify.best_subset(batch.scores, 4)[1] <= 2 * batch.quality
 
 
+def test_classes_change_no_digest(spark):
+    for seed, d in ((2, 1), (3, 2)):
+        _, kg, _ = random_graph(spark, seed)
+        for b_p in (4,):
+            whole = lattice.mine_digests(kg, d, b_p, classes=False)
+            kg.quotients[d] = quotient._quotient(kg, d) or KG(kg.vertices.withColumn("n", F.lit(1)), kg.edges.withColumn("n", F.lit(1)), members=kg.vertices.select("vid", F.col("vid").alias("cls")))
+            for local in (200_000, 0):  # arrays on the driver, or joins
+                quotient.LOCAL_ROWS, kept = local, quotient.LOCAL_ROWS
+                mined = lattice.mine_digests(kg, d, b_p)
+                quotient.LOCAL_ROWS = kept
+                assert (mined.local is None) == (local == 0)
+                assert {x.code: (x.base_n, x.base_size) for x in mined.digests.values()} == {x.code: (x.base_n, x.base_size) for x in whole.digests.values()}
+                pids = sorted(mined.digests)[:12]
+                code = {x.code: p for p, x in whole.digests.items()}
+                same = whole.distances(sorted(whole.digests), sorted(whole.digests))
+                for (a, b), v in mined.distances(pids, pids).items():
+                    x, y = sorted((code[mined.digests[a].code], code[mined.digests[b].code]))
+                    assert same[x, y] == pytest.approx(v)
+
+
+def test_balance_spreads_a_super_node(spark):
+    """Everyone lives in one place: unbalanced, its edges are one worker's."""
+    people, n = 400, 4
+    vertices = [(i, "Person", f"p{i}") for i in range(people)] + [(1000, "Place", "c"), (1001, "Land", "l")]
+    edges = [(i, "lives_in", 1000) for i in range(people)] + [(1000, "part_of", 1001)]
+    kg = KG(spark.createDataFrame(vertices, "vid long, label string, uri string"), spark.createDataFrame(edges, "src long, elabel string, dst long"))
+    ratio = {}
+    for balance in (True, False):
+        run = parallel.summarize_parallel(kg, 2, 1, 5, n=n, partitioner="hash", balance=balance)
+        work = [sum(x) for x in zip(*(s.work for s in run.steps))]
+        ratio[balance] = max(work) * n / sum(work)
+    assert ratio[True] < 1.3 < 1.6 < ratio[False]
+
+
+def test_a_deadline_cancels(commerce):
+    import time
+
+    began = time.time()
+    snaps = list(summarize.summarize_anytime(commerce, 4, 1, 6, t_max=0.3, classes=False))
+    assert time.time() - began < 6 and len(snaps) < 40
+
+
 def test_mined_digests_cover_embeddings_and_search_is_exact(commerce):
     mined = lattice.mine_digests(commerce, 1, 5, theta=0.005, allow_loops=False)
     views = search.materialize(commerce, mined, 1)

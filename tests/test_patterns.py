@@ -3,7 +3,7 @@ import random
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from graphdigest.functions.patterns import SEMANTICS, Pattern, canonical, canonical_code, collapse, covered_edges, equivalent, is_reduced, match_relation, pattern
+from graphdigest.functions.patterns import SEMANTICS, Pattern, canonical, canonical_code, canonical_order, collapse, covered_edges, equivalent, is_reduced, match_relation, pattern
 
 P1 = pattern("(a:artist)-[plays_in]->(b:band),(a)-[style]->(g:genre),(a)-[scored]->(f:film)")
 
@@ -69,3 +69,18 @@ def test_dominated_leaf():
 def test_coverage():
     asked = pattern("(a:artist)-[plays_in]->(b:band),(a)-[style]->(g:genre),(a)-[scored]->(f:film),(f)-[made_in]->(c:country)")
     assert covered_edges(P1, asked, 1) == {e for e in asked.edges if e[1] != "made_in"}
+
+
+def test_canonical_forms_of_alike_nodes():
+    star = Pattern(("h",) + ("x",) * 14, tuple((0, "e", i) for i in range(1, 15)))
+    ring = Pattern(("x",) * 8, tuple((i, "e", (i + 1) % 8) for i in range(8)))
+    rng = random.Random(1)
+    for p in (star, ring):
+        for _ in range(5):
+            turn = list(range(len(p.nodes)))
+            rng.shuffle(turn)
+            q = Pattern(tuple(p.nodes[turn.index(i)] for i in range(len(turn))), tuple(sorted((turn[a], e, turn[b]) for a, e, b in p.edges)))
+            assert canonical_code(q) == canonical_code(p)
+            c, number = canonical_order(q)
+            assert {(number[a], e, number[b]) for a, e, b in q.edges} == set(c.edges) and all(c.nodes[number[u]] == q.nodes[u] for u in range(len(turn)))
+    assert canonical_code(ring) != canonical_code(Pattern(("x",) * 8, tuple((i, "e", (i + 1) % 4 + i // 4 * 4) for i in range(8))))
