@@ -85,7 +85,7 @@ class Deadline:
 
     def _end(self) -> None:
         self.over = True
-        self.context.cancelJobGroup(self.group)
+        self.context._jsc.sc().cancelJobGroupAndFutureJobs(self.group)  # those too that are only being planned
 
     def __enter__(self) -> "Deadline":
         if self.timer:
