@@ -31,8 +31,9 @@ WORDS, THRESHOLD = 5, Fraction(4, 5)
 #: A pair at the threshold shares no band with probability (1 - 0.8 ** 5) ** 32 = 3e-6.
 BANDS, ROWS, STEP, TOLERANCE = 32, 5, 32, 1e-6
 VALUES = BANDS * ROWS
-#: Classes in a block (at least, at most), and shingles that a block holds on average at most.
-LEAST_BLOCK, MOST_BLOCK, BLOCK_SHINGLES = 128, 2048, 400_000
+#: Classes in a block (at least, at most), and shingles that a block holds on average at most; classes of a block that
+#: are compared with the other block at one time, which bounds the pairs that a task holds.
+LEAST_BLOCK, MOST_BLOCK, BLOCK_SHINGLES, SLAB = 128, 2048, 400_000, 256
 
 _U = np.uint64
 
@@ -116,14 +117,15 @@ def least_matches(threshold: float, tolerance: float) -> list[int]:
     return out
 
 
-def surviving_pairs(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray, same: bool, threshold: Fraction = THRESHOLD) -> tuple[np.ndarray, np.ndarray]:
-    """Rows of the signatures a and b that the size bound and the Bayesian test leave as candidates."""
+def surviving_pairs(a: np.ndarray, b: np.ndarray, na: np.ndarray, nb: np.ndarray, after: int | None = None, threshold: Fraction = THRESHOLD) -> tuple[np.ndarray, np.ndarray]:
+    """Rows of the signatures a and b that the size bound and the Bayesian test leave as candidates. after: a is the part
+    of b that begins there, and only pairs of a row and a later one count."""
     num, den = threshold.numerator, threshold.denominator
     least = least_matches(float(threshold), TOLERANCE)
     fits = (den * na[:, None] >= num * nb[None, :]) & (den * nb[None, :] >= num * na[:, None])
-    if same:
-        fits = np.triu(fits, 1)
-    i, j = np.nonzero(fits)
+    if after is not None:
+        fits = np.triu(fits, 1 + after)
+    i, j = (x.astype(np.int32) for x in np.nonzero(fits))
     matches = np.zeros(len(i), dtype=np.int32)
     for at in range(0, VALUES, STEP):
         for lo in range(0, len(i), 50_000):
@@ -179,15 +181,18 @@ def _compared(rows: pd.DataFrame) -> pd.DataFrame:
     signatures = np.frombuffer(b"".join(rows["signature"]), dtype=np.uint32).reshape(-1, VALUES)
     sets = [np.frombuffer(s, dtype=np.uint64) for s in rows["shingles"]]
     sizes = np.array([len(s) for s in sets], dtype=np.int64)
-    i, j = surviving_pairs(signatures[mine], signatures[other], sizes[mine], sizes[other], mine is other)
-    i, j = mine[i], other[j]
-    both = shared(sets, sets, i, j)
     num, den = THRESHOLD.numerator, THRESHOLD.denominator
-    linked = (den + num) * both >= num * (sizes[i] + sizes[j])
-    i, j = i[linked], j[linked]
     copies, k = rows["copies"].to_numpy(), rows["k"].to_numpy()
-    links = np.bincount(i, copies[j], len(rows)) + np.bincount(j, copies[i], len(rows))
-    root = _forest(len(rows), i, j)
+    links, root = np.zeros(len(rows)), np.arange(len(rows))
+    for lo in range(0, len(mine), SLAB):
+        slab = mine[lo : lo + SLAB]
+        i, j = surviving_pairs(signatures[slab], signatures[other], sizes[slab], sizes[other], lo if mine is other else None)
+        i, j = slab[i], other[j]
+        linked = (den + num) * shared(sets, sets, i, j) >= num * (sizes[i] + sizes[j])
+        i, j = i[linked], j[linked]
+        links += np.bincount(i, copies[j], len(rows)) + np.bincount(j, copies[i], len(rows))
+        # what is joined so far goes on as one edge a row
+        root = _forest(len(rows), np.r_[i, np.arange(len(rows))], np.r_[j, root])
     has = links > 0
     return pd.DataFrame({"k": k[has], "links": links[has].astype(np.int64), "root": k[root[has]]})
 

@@ -45,6 +45,7 @@ def near(spark):
 
 def test_links_are_brute_force(spark, near, monkeypatch):
     monkeypatch.setattr(bayes_join, "LEAST_BLOCK", 16)  # many blocks
+    monkeypatch.setattr(bayes_join, "SLAB", 7)  # and many slabs of them
     rows, df = near
     ids = [(i, shingles(t)) for i, t in rows[:-1] if i is not None]
     links, root = {i: 0 for i, _ in ids}, {i: i for i, _ in ids}
