@@ -37,7 +37,7 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     from graphdigest.operators import matching
     from graphdigest.operators.embeddings import find_embeddings
-    from graphdigest.plans import lattice, search, summarize
+    from graphdigest.plans import lattice, parallel, search, summarize
     from graphdigest.plans.frequent import mine_frequent_subgraphs
     from graphdigest.queries import graph as g
     from graphdigest.sources.graphs import build_commerce_graph
@@ -57,8 +57,32 @@ def main() -> None:
         took[name] = round(seconds, 3)
         return out
 
-    kg = build_commerce_graph(spark, sf_dir, granularity="type").persisted()
+    kg = build_commerce_graph(spark, sf_dir).persisted()
     notes["elements"] = run("build_graph", lambda: kg.size)
+    setting = dict(theta=0.005, allow_loops=False)
+    batch = run("summarize_batch", lambda: summarize.summarize_batch(kg, 64, 1, 6, **setting))
+    if batch:
+        notes |= {"digests": len(batch.mined.digests), "generated": batch.mined.generated, "verified": batch.mined.verified, "classes": len(batch.mined.local.vids) if batch.mined.local else -1}
+        kg.quotients.clear()
+
+        def anytime():
+            for s in summarize.summarize_anytime(kg, 64, 1, 6, **setting):
+                if s.quality >= 0.99 * batch.quality:
+                    return s
+
+        point = run("anytime_to_99", anytime)
+        notes["anytime_99_digests"] = point.seen if point else -1
+        kg.quotients.clear()
+        swap = run("summarize_swap", lambda: list(summarize.summarize_swap(kg, 64, 1, 6, **setting)))
+        notes["swap_accuracy"] = round(max(s.quality for s in swap) / batch.quality, 4) if swap else -1
+    small = build_commerce_graph(spark, sf_dir, granularity="type").persisted()
+    small.size  # noqa: B018
+    for d in (1, 2, 3):
+        for reduce in (True, False):
+            small.quotients.clear()
+            mined = run(f"mine_d{d}_{'reduced' if reduce else 'nonreduced'}", lambda d=d, reduce=reduce: lattice.mine_digests(small, d, 6, reduce=reduce, **setting))
+            notes[f"verified_d{d}_{'reduced' if reduce else 'nonreduced'}"] = mined.verified if mined else -1
+    run("mine_frequent_4", lambda: mine_frequent_subgraphs(small, 5, 4, time_limit=60))
     fine = build_commerce_graph(spark, sf_dir, closure=True).persisted()
     run("build_closure", lambda: fine.size)
     ps = matching.PatternSet.of(spark, g.FIXED)
@@ -70,15 +94,11 @@ def main() -> None:
     if views:
         notes["answers"] = run("search_views", lambda: search.search_with_views(fine, g.ASKED, views, 1).embeddings.count())
     notes["answers_direct"] = run("search_direct", lambda: search.search_direct(fine, g.ASKED).embeddings.count())
-    options = dict(theta=0.005, allow_loops=False)
-    batch = run("summarize_batch", lambda: summarize.summarize_batch(kg, 8, 1, 5, **options))
-    if batch:
-        notes |= {"digests": len(batch.mined.digests), "generated": batch.mined.generated, "verified": batch.mined.verified}
-        snaps = run("summarize_anytime", lambda: list(summarize.summarize_anytime(kg, 8, 1, 5, **options)))
-        point = summarize.convergence_point(summarize.anytime_accuracy(snaps or [], batch.quality))
-        notes |= {"anytime_99_sec": round(point[0], 3) if point else -1, "anytime_99_digests": point[1] if point else -1}
-    run("mine_nonreduced_4", lambda: lattice.mine_digests(kg, 1, 4, reduce=False, **options))
-    run("mine_frequent_4", lambda: mine_frequent_subgraphs(kg, 5, 4, time_limit=60))
+    for balance in (True, False):
+        side = run(f"parallel_{'balanced' if balance else 'unbalanced'}", lambda balance=balance: parallel.summarize_parallel(small, 4, 1, 3, n=12, partitioner="hash", balance=balance, **setting))
+        if side:
+            work = [sum(x) for x in zip(*(s.work for s in side.steps))]
+            notes[f"work_ratio_{'balanced' if balance else 'unbalanced'}"] = round(max(work) * 12 / sum(work), 3)
     notes["skipped"] = skipped
     print(json.dumps({"metric": "headline queries", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": os.path.basename(sf_dir.rstrip("/")).removeprefix("sf"), "notes": notes}))
     spark.stop()
