@@ -199,8 +199,8 @@ def sort_multi(spark, sf_dir):
 
 
 for _name, _op in {"union": "UNION", "union_all": "UNION ALL", "intersect": "INTERSECT", "intersect_all": "INTERSECT ALL", "except": "EXCEPT", "except_all": "EXCEPT ALL"}.items():
-    QUERIES[f"set_{_name}_whole"] = lambda spark, sf_dir, name=_name: ops.set_operation(load(spark, sf_dir, "customer").select(F.col("c_custkey").alias("k")), load(spark, sf_dir, "orders").select(F.col("o_custkey").alias("k")), name)
-    ORACLE[f"set_{_name}_whole"] = f"SELECT c_custkey k FROM customer {_op} SELECT o_custkey FROM orders"
+    QUERIES[f"set_{_name}_whole"] = lambda spark, sf_dir, name=_name: ops.set_operation(load(spark, sf_dir, "documents").select(F.col("doc_id").alias("k")), load(spark, sf_dir, "labels").select(F.col("doc_id").alias("k")), name)
+    ORACLE[f"set_{_name}_whole"] = f"SELECT doc_id k FROM documents {_op} SELECT doc_id FROM labels"
     QUERIES[f"set_{_name}"] = lambda spark, sf_dir, name=_name: ops.set_operation(load(spark, sf_dir, "lineitem").select(F.col("l_suppkey").alias("k")), load(spark, sf_dir, "nation").select(F.col("n_nationkey").alias("k")), name)
     ORACLE[f"set_{_name}"] = f"SELECT l_suppkey k FROM lineitem {_op} SELECT n_nationkey FROM nation"
 
