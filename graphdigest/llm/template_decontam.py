@@ -31,23 +31,29 @@ SPACE = r"[\x20\x09-\x0D]+"
 _SLOT = f"[{NUMBER}{UNIT}{NAME}]"
 
 
-def _marked(text: Column) -> Column:
-    """Numbers and units as placeholders, in lower case and without marks at the ends of words."""
-    t = F.regexp_replace(text, r"[+-]?\d+(?:[.,:/]\d+)*", NUMBER)
-    t = F.regexp_replace(t, rf"(?i)({NUMBER}\x20?)(?:{'|'.join(sorted(UNITS.split(), key=lambda u: (-len(u), u)))})(?!\p{{L}})", f"$1{UNIT}")
-    return F.regexp_replace(F.lower(t), r"(?<=[^\x20\x09-\x0D])[.,;:!?\"')\]]+(?=[\x20\x09-\x0D]|$)|(?<=^|[\x20\x09-\x0D])[\"'(\[]+(?=[^\x20\x09-\x0D])", "")
+def _plain(text: Column) -> Column:
+    """The text without characters that stand for placeholders; few texts have any."""
+    return F.when(text.contains(NUMBER) | text.contains(UNIT) | text.contains(NAME), F.regexp_replace(text, _SLOT, "?")).otherwise(text)
+
+
+def _marked(t: Column, text: Column) -> Column:
+    """``t``, made of ``text``, with numbers and units as placeholders, in lower case and without marks at the ends of
+    words. Patterns begin by looking at one character, which turns most places down before any look behind."""
+    n = F.regexp_replace(t, r"(?=[+\-\d])[+-]?\d+(?:[.,:/]\d+)*", NUMBER)
+    n = F.regexp_replace(n, rf"(?i)({NUMBER}\x20?)(?:{'|'.join(sorted(UNITS.split(), key=lambda u: (-len(u), u)))})(?!\p{{L}})", f"$1{UNIT}")
+    n = F.when(text.rlike(r"\d"), n).otherwise(t)
+    return F.regexp_replace(F.lower(n), r"(?=[.,;:!?\"')\](\[])(?:(?<=[^\x20\x09-\x0D])[.,;:!?\"')\]]+(?=[\x20\x09-\x0D]|$)|(?<=^|[\x20\x09-\x0D])[\"'(\[]+(?=[^\x20\x09-\x0D]))", "")
 
 
 def template(text: Column) -> Column:
     """The text with placeholders, in lower case and without marks at the ends of words; white space isn't touched, so
     that its words correspond to those of the text."""
-    t = F.regexp_replace(text, _SLOT, "?")
-    return _marked(F.regexp_replace(t, r"(?<=[\p{L}\d,;)] )\p{Lu}[\p{L}'’-]*", NAME))
+    return _marked(F.regexp_replace(_plain(text), r"(?=\p{Lu})(?<=[\p{L}\d,;)] )\p{Lu}[\p{L}'’-]*", NAME), text)
 
 
 def folded(text: Column) -> Column:
     """The template without names, which is the same for a text in any capitals."""
-    return _marked(F.regexp_replace(text, _SLOT, "?"))
+    return _marked(_plain(text), text)
 
 
 def words(text: Column) -> Column:
