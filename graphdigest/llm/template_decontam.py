@@ -41,8 +41,12 @@ def _marked(t: Column, text: Column) -> Column:
     words. Patterns begin by looking at one character, which turns most places down before any look behind."""
     n = F.regexp_replace(t, r"(?=[+\-\d])[+-]?\d+(?:[.,:/]\d+)*", NUMBER)
     n = F.regexp_replace(n, rf"(?i)({NUMBER}\x20?)(?:{'|'.join(sorted(UNITS.split(), key=lambda u: (-len(u), u)))})(?!\p{{L}})", f"$1{UNIT}")
-    n = F.when(text.rlike(r"\d"), n).otherwise(t)
-    return F.regexp_replace(F.lower(n), r"(?=[.,;:!?\"')\](\[])(?:(?<=[^\x20\x09-\x0D])[.,;:!?\"')\]]+(?=[\x20\x09-\x0D]|$)|(?<=^|[\x20\x09-\x0D])[\"'(\[]+(?=[^\x20\x09-\x0D]))", "")
+    return _bare(F.when(text.rlike(r"\d"), n).otherwise(t))
+
+
+def _bare(t: Column) -> Column:
+    """``t`` in lower case and without marks at the ends of words."""
+    return F.regexp_replace(F.lower(t), r"(?=[.,;:!?\"')\](\[])(?:(?<=[^\x20\x09-\x0D])[.,;:!?\"')\]]+(?=[\x20\x09-\x0D]|$)|(?<=^|[\x20\x09-\x0D])[\"'(\[]+(?=[^\x20\x09-\x0D]))", "")
 
 
 def template(text: Column) -> Column:
@@ -56,6 +60,11 @@ def folded(text: Column) -> Column:
     return _marked(_plain(text), text)
 
 
+def verbatim(text: Column) -> Column:
+    """The text in lower case and without marks at the ends of words, its numbers, units and names as they are."""
+    return _bare(_plain(text))
+
+
 def words(text: Column) -> Column:
     return F.split(text, SPACE)
 
@@ -107,9 +116,11 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text:
     An item leaks by ``share`` of its windows, by hits in a row that make RUN words, or by ``share`` of its short
     windows at alignments less than a window apart. The figures are those of the template with names if it alone makes
     the leak by share, else those of both templates together; a leak by a run or short windows can have a lower share.
+    Items of at least SHORT words that have no window with enough literal words leak by ``share`` of their windows of
+    the very words, in any capitals (not by other values: their templates are little more than placeholders).
 
-    Null texts and texts without windows leak nothing; items without words or with too few literal words can't be
-    found; documents that share a key are told apart by their text and reported under it once an item, with the most
+    Null texts and texts without windows leak nothing; items without words, and those of fewer than SHORT words that are
+    mostly placeholders, can't be found; documents that share a key are told apart by their text and reported under it once an item, with the most
     windows; rows without a key are reported under null; empty tables give no rows; other columns aren't read. Texts
     without any short window of the benchmark are left out first. Only narrow windows meet the benchmark's, which are
     broadcast if they are few.
@@ -122,6 +133,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text:
     totals = common.durable(of_modes(bench).groupBy(F.col("item").alias("i"), F.col("mode").alias("o")).agg(F.countDistinct("pos").alias("n_windows")))
     picked = docs.select(F.col(key).alias("k"), F.col(text).alias("x")).where(F.col("x").isNotNull())
     named = picked.select("k", "x", F.xxhash64("x").alias("th"))
+    verbatim_leaks = _verbatim_leaks(named, benchmark, bench, item, item_text, share)
     touched = _windows(named, _sizes(seeds) or [SHORT]).join(common.sized(seeds.select(F.col("h").alias("sh")).distinct()), F.col("h") == F.col("sh"), "left_semi")
     touched = common.durable(touched.select(F.col("k").alias("nk"), F.col("th").alias("nth")).distinct())
     named = named.join(common.sized(touched, most=common.BROADCAST_NARROW_ROWS), F.col("k").eqNullSafe(F.col("nk")) & (F.col("th") == F.col("nth")), "left_semi")
@@ -147,7 +159,28 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text:
     parts = parts.unionByName(counted.where("mode = 1").select("k", "item", F.lit(3).alias("mode"), "n_windows", "n_matched"))
     every = by_share.unionByName(parts).groupBy("k", "item").agg(F.min(F.struct("mode", "n_windows", "n_matched")).alias("v"), F.max(F.when(F.col("mode") == 3, F.col("n_matched"))).alias("also")).where("v.mode < 3")
     n = F.when(F.col("v.mode") == 2, F.coalesce("also", F.lit(0))).otherwise(F.col("v.n_matched"))
-    return every.select(F.col("k").alias(key), F.col("item").alias(item), F.col("v.n_windows").alias("n_windows"), n.alias("n_matched"), F.when(F.col("v.n_windows") > 0, n / F.col("v.n_windows")).otherwise(0.0).alias("share"))
+    every = every.select("k", "item", F.col("v.n_windows").alias("n_windows"), n.alias("n_matched"))
+    every = every if verbatim_leaks is None else every.unionByName(verbatim_leaks)
+    n = F.col("n_matched")
+    return every.select(F.col("k").alias(key), F.col("item").alias(item), "n_windows", "n_matched", F.when(F.col("n_windows") > 0, n / F.col("n_windows")).otherwise(0.0).alias("share"))
+
+
+def _verbatim_leaks(named: DataFrame, benchmark: DataFrame, bench: DataFrame, item: str, text: str, share: float) -> DataFrame | None:
+    """k, item, n_windows, n_matched of the items that have no window in ``bench``, by windows of their very words; None if
+    there are no such items, so that texts are not read again for them."""
+    listed = bench.select(F.col("item").alias("i")).distinct()
+    rest = benchmark.where(F.col(item).isNotNull() & F.col(text).isNotNull()).select(F.col(item).alias("item"), words(verbatim(F.trim(F.col(text)))).alias("t")).where(F.size("t") >= SHORT)
+    rest = rest.join(common.sized(listed), F.col("item") == F.col("i"), "left_anti").withColumn("size", F.least(F.size("t"), F.lit(WINDOW)))
+    cut = rest.select("item", "size", "t", F.explode(F.sequence(F.lit(0), F.size("t") - F.col("size"))).alias("bpos"))
+    keys = common.durable(cut.select("item", "size", "bpos", F.xxhash64(F.slice("t", F.col("bpos") + 1, F.col("size")), F.col("size")).alias("bh")).distinct())
+    sizes = _sizes(keys)
+    if not sizes:
+        return None
+    totals = keys.groupBy(F.col("item").alias("i")).agg(F.countDistinct("bpos").alias("n_windows"))
+    said = named.select("k", "th", words(verbatim(F.col("x"))).alias("t")).select("k", "th", F.explode(F.concat(*[F.array_distinct(_hashes(F.col("t"), s)) for s in sizes])).alias("h"))
+    met = said.join(common.sized(keys.select("item", "bpos", "bh")), F.col("h") == F.col("bh"))
+    counted = met.groupBy("k", "th", "item").agg(F.countDistinct("bpos").alias("m")).groupBy("k", "item").agg(F.max("m").alias("n_matched"))
+    return counted.join(common.sized(totals), F.col("item") == F.col("i")).where(F.col("n_matched") >= share * F.col("n_windows")).select("k", "item", "n_windows", "n_matched")
 
 
 def _clashes(named: DataFrame, bench: DataFrame, filled: DataFrame) -> DataFrame:

@@ -125,6 +125,17 @@ def test_parts_and_edited_copies_are_found(spark):
     assert got == {(1, 1): (13, 33), (8, 1): (13, 33), (2, 2): (5, 13), (3, 3): (0, 8), (4, 3): (1, 8), (7, 1): (8, 33)}
 
 
+def test_items_of_numbers_and_names_are_found(spark):
+    """Recall over copies of items in which placeholders outnumber other words, and no leak of items not planted."""
+    names = lambda n: [w.title() for w in prose(n)]
+    dense = [lambda: " ".join(f"{RNG.randint(10, 9999)} {RNG.choice(('kg', 'cm', 'miles'))}" for _ in range(6)), lambda: " ".join(str(RNG.randint(10, 99999)) for _ in range(RNG.randint(5, 30)))]
+    dense += [lambda: f"So {' '.join(names(7))} and {' '.join(names(4))} met", lambda: " ".join(f"{a} {RNG.randint(10, 999)}" for a in names(8))]
+    items = [(i, dense[i % 4]()) for i in range(80)] + [(80, "7 8 9"), (81, "")]
+    docs = [(i, f"{' '.join(prose(20))} {t if i % 3 else t.lower()}, {' '.join(prose(20))}") for i, t in items if i % 2 == 0] + [(100, " ".join(prose(300))), (101, " ".join(str(n) for n in range(500))), (None, items[1][1]), (102, None)]
+    got = sorted(((r["doc_id"], r["item_id"]) for r in template_decontam.find_leaks(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()), key=str)
+    assert got == sorted([(i, i) for i in range(0, 80, 2)] + [(None, 1)], key=str)
+
+
 def test_template(spark):
     row = spark.createDataFrame([("He said Mr Smith ran 12.5 km, then 3kg (more) of \"it\".",)], "t string").select(template_decontam.template(F.col("t")).alias("x")).first()
     n, u, p = template_decontam.NUMBER, template_decontam.UNIT, template_decontam.NAME
