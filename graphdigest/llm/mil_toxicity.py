@@ -12,6 +12,7 @@ import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -101,17 +102,32 @@ class Bags:
         flat = [f for _, s in found for f in s]
         return Bags(np.array([d[0] for d in docs], float), np.array([d[1] for d in docs], float), np.array([i for i, _ in found], np.int64), np.array([len(s) for _, s in found], np.int64), np.array(flat, np.int64))
 
+    @cached_property
+    def by_sentence(self) -> np.ndarray:
+        """Where each sentence's features begin; none is empty."""
+        return np.cumsum(self.sizes) - self.sizes
+
+    @cached_property
+    def by_feature(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The sentences of all features, feature by feature; the features that occur; where the sentences of each begin."""
+        order = np.argsort(self.feature, kind="stable")
+        present, starts = np.unique(self.feature[order], return_index=True)
+        return np.repeat(np.arange(len(self.owner)), self.sizes)[order], present, starts
+
 
 def loss_and_gradient(bags: Bags, w: np.ndarray, b: float) -> tuple[float, np.ndarray]:
     """Mean log-likelihood of the labels less the ridge, and its derivatives by the weights and the bias (last)."""
     docs, n_features = len(bags.y), len(w)
-    bag = np.repeat(np.arange(len(bags.owner)), bags.sizes)
+    sentence, present, starts = bags.by_feature  # sums over runs cost less than sums by index, and are the same each step
     empty = bags.n - np.bincount(bags.owner, minlength=docs)
-    z = b + np.bincount(bag, w[bags.feature], minlength=len(bags.owner))
+    z = b + (np.add.reduceat(w[bags.feature], bags.by_sentence) if len(bags.owner) else np.zeros(0))
     none = np.minimum(-np.bincount(bags.owner, softplus(z), minlength=docs) - empty * softplus(b), -1e-9)  # log of no toxic sentence
     pull = np.where(bags.y > 0, -np.exp(none) / -np.expm1(none), 1.0)  # d likelihood / d none
     dz = -pull[bags.owner] / (1 + np.exp(-z))
-    grad = np.r_[np.bincount(bags.feature, dz[bag], minlength=n_features) / docs - RIDGE * w / max(n_features, 1), (dz.sum() - (pull * empty).sum() / (1 + math.exp(-b))) / docs]
+    pulls = np.zeros(n_features)
+    if len(present):
+        pulls[present] = np.add.reduceat(dz[sentence], starts)
+    grad = np.r_[pulls / docs - RIDGE * w / max(n_features, 1), (dz.sum() - (pull * empty).sum() / (1 + math.exp(-b))) / docs]
     value = np.where(bags.y > 0, np.log(-np.expm1(none)), none).mean() - RIDGE * (w**2).sum() / (2 * max(n_features, 1))
     return float(value), grad
 
